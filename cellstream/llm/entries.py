@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from . import encoding, packing, sharding, urls
+from . import encoding, fingerprints, packing, quality, sharding, urls
 from .storage import table
 
 #: The rule list that the page contract names.
@@ -34,6 +34,14 @@ def op6_encode(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encoding.encode_column(table(spark, sf_dir, "documents"), "doc_id", "text", _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
+def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.judge_quality(table(spark, sf_dir, "documents"), "doc_id", "text", "lang")
+
+
+def op9_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.fingerprint_documents(table(spark, sf_dir, "documents"), "doc_id", "text")
+
+
 def _shipping(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         ship(spark)
@@ -43,7 +51,7 @@ def _shipping(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[Spar
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = {"op1_pack": op1_pack, "op4_shard": op4_shard, "op5_urls": op5_urls, "op6_encode": op6_encode}
+    found = {"op1_pack": op1_pack, "op4_shard": op4_shard, "op5_urls": op5_urls, "op6_encode": op6_encode, "op8_quality": op8_quality, "op9_fingerprint": op9_fingerprint}
     return {name: _shipping(f) for name, f in found.items()}
 
 
