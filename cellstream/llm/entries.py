@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from . import encoding, fingerprints, packing, quality, sharding, urls
+from . import encoding, fingerprints, langid, packing, quality, sharding, urls
 from .storage import table
 
 #: The rule list that the page contract names.
@@ -20,6 +20,10 @@ def op1_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), "doc_id", "text", _tokenizer_assets.path("word_bpe_49k.json"), 2048)
 
 
+def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identify_languages(table(spark, sf_dir, "documents"), "doc_id", "text", "lang", per_label=60)
+
+
 def op4_shard(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = sharding.shard_documents(table(spark, sf_dir, "documents"), "doc_id", "text", 8)
     return out.withColumns({"law": F.lit("bytes"), "grown_shard": F.lit(None).cast("int")})
@@ -51,7 +55,7 @@ def _shipping(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[Spar
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = {"op1_pack": op1_pack, "op4_shard": op4_shard, "op5_urls": op5_urls, "op6_encode": op6_encode, "op8_quality": op8_quality, "op9_fingerprint": op9_fingerprint}
+    found = {"op1_pack": op1_pack, "op3_language": op3_language, "op4_shard": op4_shard, "op5_urls": op5_urls, "op6_encode": op6_encode, "op8_quality": op8_quality, "op9_fingerprint": op9_fingerprint}
     return {name: _shipping(f) for name, f in found.items()}
 
 
