@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from . import encoding, fingerprints, langid, packing, quality, sharding, urls
+from . import context_tree, encoding, fingerprints, langid, packing, quality, sharding, urls
 from .storage import table
 
 #: The rule list that the page contract names.
@@ -46,6 +46,10 @@ def op9_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.fingerprint_documents(table(spark, sf_dir, "documents"), "doc_id", "text")
 
 
+def op10_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return context_tree.score_texts(table(spark, sf_dir, "documents"), "doc_id", "text")
+
+
 def _shipping(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         ship(spark)
@@ -55,7 +59,7 @@ def _shipping(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[Spar
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = {"op1_pack": op1_pack, "op3_language": op3_language, "op4_shard": op4_shard, "op5_urls": op5_urls, "op6_encode": op6_encode, "op8_quality": op8_quality, "op9_fingerprint": op9_fingerprint}
+    found = {"op1_pack": op1_pack, "op3_language": op3_language, "op4_shard": op4_shard, "op5_urls": op5_urls, "op6_encode": op6_encode, "op8_quality": op8_quality, "op9_fingerprint": op9_fingerprint, "op10_score": op10_score}
     return {name: _shipping(f) for name, f in found.items()}
 
 
