@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from . import context_tree, encoding, fingerprints, langid, packing, quality, sharding, urls
+from . import context_tree, encoding, fingerprints, langid, neardup, packing, quality, sharding, urls
 from .storage import table
 
 #: The rule list that the page contract names.
@@ -20,6 +20,10 @@ def op1_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), "doc_id", "text", _tokenizer_assets.path("word_bpe_49k.json"), 2048)
 
 
+def op2_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.near_duplicates(table(spark, sf_dir, "documents"), "doc_id", "text", similarity=0.8)
+
+
 def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.identify_languages(table(spark, sf_dir, "documents"), "doc_id", "text", "lang", per_label=60)
 
@@ -59,7 +63,7 @@ def _shipping(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[Spar
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = {"op1_pack": op1_pack, "op3_language": op3_language, "op4_shard": op4_shard, "op5_urls": op5_urls, "op6_encode": op6_encode, "op8_quality": op8_quality, "op9_fingerprint": op9_fingerprint, "op10_score": op10_score}
+    found = {"op1_pack": op1_pack, "op2_neardup": op2_neardup, "op3_language": op3_language, "op4_shard": op4_shard, "op5_urls": op5_urls, "op6_encode": op6_encode, "op8_quality": op8_quality, "op9_fingerprint": op9_fingerprint, "op10_score": op10_score}
     return {name: _shipping(f) for name, f in found.items()}
 
 
