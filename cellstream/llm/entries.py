@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from . import context_tree, encoding, fingerprints, langid, neardup, packing, quality, sharding, urls
+from . import context_tree, encoding, fingerprints, langid, licenses, neardup, packing, quality, sharding, urls
 from .storage import table
 
 #: The rule list that the page contract names.
@@ -42,6 +42,12 @@ def op6_encode(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encoding.encode_column(table(spark, sf_dir, "documents"), "doc_id", "text", _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
+def op7_license(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents have no paths of their own: the source is the top directory, a thousand ids share one below it."""
+    path = F.concat_ws("/", "source", F.expr("doc_id div 1000").cast("string"), F.concat(F.col("doc_id").cast("string"), F.lit(".txt")))
+    return licenses.scan_licenses(table(spark, sf_dir, "documents"), "doc_id", "text", path)
+
+
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge_quality(table(spark, sf_dir, "documents"), "doc_id", "text", "lang")
 
@@ -63,7 +69,7 @@ def _shipping(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[Spar
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = {"op1_pack": op1_pack, "op2_neardup": op2_neardup, "op3_language": op3_language, "op4_shard": op4_shard, "op5_urls": op5_urls, "op6_encode": op6_encode, "op8_quality": op8_quality, "op9_fingerprint": op9_fingerprint, "op10_score": op10_score}
+    found = {"op1_pack": op1_pack, "op2_neardup": op2_neardup, "op3_language": op3_language, "op4_shard": op4_shard, "op5_urls": op5_urls, "op6_encode": op6_encode, "op7_license": op7_license, "op8_quality": op8_quality, "op9_fingerprint": op9_fingerprint, "op10_score": op10_score}
     return {name: _shipping(f) for name, f in found.items()}
 
 
