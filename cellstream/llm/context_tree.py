@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from .langid import held_out
 from .storage import written
 
-DEPTH = 6
+DEPTH = 5
 _END = b"\n"
 _STEP = 1 << 21
 
@@ -223,7 +223,7 @@ def string_scores(strings: DataFrame) -> DataFrame:
     return marked.groupBy("group").applyInPandas(score, "item long, logp double")
 
 
-def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_bytes: int = 12_000_000) -> DataFrame:
+def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_bytes: int = 24_000_000) -> DataFrame:
     """Rows (key, held_out, n_tokens, n_known, train_tokens, base_score, score, bytes, bits_per_byte) for every row.
 
     Learns from rows that are not held out.  score is the tree's log10 probability of the
