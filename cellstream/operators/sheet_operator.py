@@ -120,7 +120,7 @@ class SheetOperator:
             return self.fold(log)
         low = Lowering(self.ir, log, [self.key], self.strategy)
         df = low.run()
-        values = [F.col(f"`{c}`").alias(f"v_{n}") for n, (c, _) in self.outputs.items()]
+        values = [low.val(c).v.alias(f"v_{n}") for n, (c, _) in self.outputs.items()]
         return df.select(self.key, "t", "src", *values, *[low.tick(c).alias(f"t_{n}") for n, (c, _) in self.outputs.items()])
 
     def punctuated(self) -> DataFrame:

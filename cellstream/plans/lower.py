@@ -48,15 +48,16 @@ class Lowering:
         self.fails: set[str] = set()
         self.grow = Window.partitionBy(*key).orderBy("t").rowsBetween(Window.unboundedPreceding, 0)
         self.single = len(self.streams) == 1
+        self.place = {c: f"c{i}" for i, c in enumerate(ir.nodes)}  # cells of any name, beside any other column
 
     def val(self, cell: str) -> Val:
         node = self.ir.nodes[cell]
         if isinstance(node, Const):
             return literal(node.value)
-        return Val(F.col(f"`{cell}`"), self.kinds[cell], F.col(f"`{cell}__e`") if cell in self.fails else None)
+        return Val(F.col(self.place[cell]), self.kinds[cell], F.col(self.place[cell] + "__e") if cell in self.fails else None)
 
     def tick(self, cell: str) -> Column:
-        return F.lit(False) if isinstance(self.ir.nodes[cell], Const) else F.col(f"`{cell}__t`")
+        return F.lit(False) if isinstance(self.ir.nodes[cell], Const) else F.col(self.place[cell] + "__t")
 
     def any_tick(self, cells: list[str]) -> Column:
         out = F.lit(False)
@@ -74,11 +75,12 @@ class Lowering:
 
     def add(self, cell: str, value: Val, tick: Column) -> dict[str, Column]:
         """Columns of a cell; ``value`` counts where it ticks or where its arguments persist."""
-        out = {cell: value.clean(), f"{cell}__t": tick}
+        name = self.place[cell]
+        out = {name: value.clean(), f"{name}__t": tick}
         self.kinds[cell] = value.kind
         if value.err is not None:
             self.fails.add(cell)
-            out[f"{cell}__e"] = value.err
+            out[f"{name}__e"] = value.err
         return out
 
     def put(self, columns: dict[str, Column]) -> None:
@@ -105,9 +107,9 @@ class Lowering:
                     total = F.sum(F.coalesce(step.v, F.lit(0))).over(self.grow) + F.lit(n.init)
                     columns |= self.add(c, Val(total, "num"), F.lit(True))
                 elif isinstance(n, Win):
-                    columns[f"{c}__t"] = F.lit(True) if n.trigger is None else self.tick(n.trigger)
+                    columns[self.place[c] + "__t"] = F.lit(True) if n.trigger is None else self.tick(n.trigger)
                 elif isinstance(n, RowsWin):
-                    columns[f"{c}__t"] = self.tick(n.src)
+                    columns[self.place[c] + "__t"] = self.tick(n.src)
                 elif isinstance(n, Select):
                     src, cond = self.val(n.src), self.val(n.cond)
                     there = src.v.isNotNull() if src.err is None else (src.v.isNotNull() | src.err.isNotNull())
@@ -141,9 +143,9 @@ class Lowering:
         for s in self.streams:
             cells = [c for c, n in self.ir.nodes.items() if isinstance(n, InputCell) and n.stream == s]
             tick = F.col("src") == s
-            kept = F.last(F.when(tick, F.struct(*[F.col(f"`{s}:{c}`").alias(c) for c in cells])), True).over(self.grow)
+            kept = F.last(F.when(tick, F.struct(*[F.col(f"`{s}:{c}`").alias(self.place[c]) for c in cells])), True).over(self.grow)
             for c in cells:
-                own = F.col(f"`{s}:{c}`") if self.single else kept[c]
+                own = F.col(f"`{s}:{c}`") if self.single else kept[self.place[c]]
                 columns |= self.add(c, Val(own, kind_of(self.df.schema[f"{s}:{c}"].dataType)), F.lit(True) if self.single else tick)
         self.put(columns)
         self.df = self.df.select(*self.key, "t", "src", *[F.col(f"`{c}`") for c in columns])
@@ -159,10 +161,10 @@ class Lowering:
             if isinstance(tick, Column) and self.single and isinstance(self.ir.nodes[n.clock], InputCell):
                 self.put(self.add(c, Val(value, src.kind, err), tick))
                 continue
-            self.put({f"{c}__now": F.struct(value.alias("v"), (err if err is not None else F.lit(None).cast("string")).alias("e"))})
-            kept = F.last(F.when(tick, F.col(f"`{c}__now`")), True).over(self.grow)
+            self.put({self.place[c] + "__now": F.struct(value.alias("v"), (err if err is not None else F.lit(None).cast("string")).alias("e"))})
+            kept = F.last(F.when(tick, F.col(self.place[c] + "__now")), True).over(self.grow)
             self.put(self.add(c, Val(kept["v"], src.kind, kept["e"] if err is not None else None), tick))
-            self.df = self.df.drop(f"{c}__now")
+            self.df = self.df.drop(self.place[c] + "__now")
 
     def aggregates(self, cells: dict[str, Agg]) -> None:
         if not cells:
@@ -180,7 +182,7 @@ class Lowering:
         if n.kind == "COUNTIF" and not isinstance(n.args[0], Const):
             return False
         src = self.ir.nodes[n.win].src
-        exact = self.strategy == "delta" or not isinstance(self.df.schema[src].dataType, (T.DoubleType, T.FloatType))
+        exact = self.strategy == "delta" or not isinstance(self.df.schema[self.place[src]].dataType, (T.DoubleType, T.FloatType))
         return exact and src not in self.fails
 
     def delta(self, cells: dict[str, Agg]) -> None:
@@ -229,7 +231,7 @@ class Lowering:
         tick = self.tick(n.win) | self.any_tick([r for a in n.args for r in refs(a)])
         if isinstance(win, Win) and win.trigger is None or self.single and isinstance(self.ir.nodes[getattr(win, "trigger", None) or win.src], InputCell):
             return self.add(cell, value, tick)
-        return self.persist(cell, value, self.tick(n.win)) | {f"{cell}__t": tick}
+        return self.persist(cell, value, self.tick(n.win)) | {self.place[cell] + "__t": tick}
 
     def frame(self, cell: str, n: Agg) -> None:
         """Non-incremental form: a sliding frame that Spark aggregates anew for every row."""
@@ -264,15 +266,15 @@ class Lowering:
         if isinstance(win, Win):
             self.put(self.at_trigger(cell, n, out))
         else:
-            self.put({f"{cell}__now": F.struct(out.v.alias("v"), (out.err if out.err is not None else F.lit(None).cast("string")).alias("e"))})
-            now = F.col(f"`{cell}__now`")
+            self.put({self.place[cell] + "__now": F.struct(out.v.alias("v"), (out.err if out.err is not None else F.lit(None).cast("string")).alias("e"))})
+            now = F.col(self.place[cell] + "__now")
             self.put(self.persist(cell, Val(now["v"], "num", now["e"] if out.err is not None else None), tick))
-            self.df = self.df.drop(f"{cell}__now")
+            self.df = self.df.drop(self.place[cell] + "__now")
 
     def collected(self, cell: str, n: Agg, over, src: Val, tick: Column) -> None:
         """Aggregates with arguments over the window's list, oldest first; the list is made when the window ticks."""
         items = F.transform(F.array_sort(F.collect_list(F.when(tick & src.v.isNotNull(), F.struct("t", src.v.alias("v")))).over(over)), lambda s: s["v"])
-        held = f"{cell}__w"
+        held = self.place[cell] + "__w"
         self.put({f"{held}_now": items})
         win_tick = self.tick(n.win)
         self.put({held: F.last(F.when(win_tick, F.col(f"`{held}_now`")), True).over(self.grow)})

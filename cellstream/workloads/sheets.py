@@ -10,6 +10,11 @@ from ..plans.sheet import SheetSpec
 from ..sources.files import events, table
 
 
+def _width(width: object) -> str:
+    """A width inside a formula: seconds, or quoted text."""
+    return f"{width}" if isinstance(width, (int, float)) else f'"{width}"'
+
+
 def trades_and_quotes(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     ev = events(spark, sf_dir)
     trades = ev.filter("event_id % 4 <> 0").select("t", F.col("event_type").alias("sym"), F.col("value").alias("price"), (F.col("k") + 1).alias("vol"))
@@ -34,8 +39,8 @@ def vwap(trades: DataFrame, quotes: DataFrame, width: object = "5 minutes", trig
     tail = ',"any"' if trigger == "any" else ""
     sheet = SheetSpec({
         "PV": "=PRICE*VOL",
-        "SPV": f'=SUM(WINDOW(PV,"{width}"{tail}))',
-        "SV": f'=SUM(WINDOW(VOL,"{width}"{tail}))',
+        "SPV": f'=SUM(WINDOW(PV,{_width(width)}{tail}))',
+        "SV": f'=SUM(WINDOW(VOL,{_width(width)}{tail}))',
         "VWAP": "=SPV/SV",
         "BARGAIN": "=QPRICE<VWAP",
     })
@@ -56,7 +61,7 @@ def tweets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def verbose_lang(rows: DataFrame, width: object = "5 minutes", strategy: str = "auto") -> SheetOperator:
     """Average length by language over a sliding window."""
-    return SheetOperator(SheetSpec({"AVG": f'=AVERAGE(WINDOW(LEN,"{width}"))'}), {"tweets": InputMap(rows, {"LEN": "len"}, key="lang")}, {"avg_len": "AVG"}, "lang", strategy)
+    return SheetOperator(SheetSpec({"AVG": f'=AVERAGE(WINDOW(LEN,{_width(width)}))'}), {"tweets": InputMap(rows, {"LEN": "len"}, key="lang")}, {"avg_len": "AVG"}, "lang", strategy)
 
 
 def top_languages(averages: DataFrame, langs: list[str], k: int = 3, slice_us: int = 600_000_000) -> DataFrame:
@@ -81,9 +86,9 @@ def verbose_literal(averages: DataFrame, width: object = "5 minutes", k: int = 3
     """The other reading: the k-th largest of all averages in the window, by LARGE, and the language by MATCH and INDEX."""
     cells: dict[str, object] = {}
     for i in range(1, k + 1):
-        cells[f"A{i}"] = f'=LARGE(WINDOW(AVG,"{width}"),{i})'
-        cells[f"M{i}"] = f'=MATCH(A{i},WINDOW(AVG,"{width}"),0)'
-        cells[f"L{i}"] = f'=INDEX(WINDOW(LANG,"{width}"),M{i})'
+        cells[f"A{i}"] = f'=LARGE(WINDOW(AVG,{_width(width)}),{i})'
+        cells[f"M{i}"] = f'=MATCH(A{i},WINDOW(AVG,{_width(width)}),0)'
+        cells[f"L{i}"] = f'=INDEX(WINDOW(LANG,{_width(width)}),M{i})'
     op = SheetOperator(SheetSpec(cells), {"averages": InputMap(averages, {"AVG": "avg_len", "LANG": "lang"})}, {f"lang{i}": f"L{i}" for i in range(1, k + 1)} | {f"avg{i}": f"A{i}" for i in range(1, k + 1)})
     return op.attach()
 
@@ -95,12 +100,12 @@ def reports(spark: SparkSession, sf_dir: str) -> DataFrame:
 def road_toll(rows: DataFrame, short: object = 2160, long: object = 21600, stop: int = 5, slow: int = 30, limit: int = 60, free: int = 2, base: int = 2, strategy: str = "auto") -> SheetOperator:
     """Tolls by segment from short windows of report counts and long windows of speeds."""
     sheet = SheetSpec({
-        "CNT": f"=COUNT(WINDOW(SPEED,{short}))",
+        "CNT": f"=COUNT(WINDOW(SPEED,{_width(short)}))",
         "IS_STOP": f"=IF(SPEED<{stop},1,0)",
-        "STOPPED": f"=SUM(WINDOW(IS_STOP,{short}))",
+        "STOPPED": f"=SUM(WINDOW(IS_STOP,{_width(short)}))",
         "IS_SLOW": f"=IF(SPEED<{slow},1,0)",
-        "SLOW": f"=SUM(WINDOW(IS_SLOW,{short}))",
-        "LAV": f"=SUM(WINDOW(SPEED,{long}))/COUNT(WINDOW(SPEED,{long}))",
+        "SLOW": f"=SUM(WINDOW(IS_SLOW,{_width(short)}))",
+        "LAV": f"=SUM(WINDOW(SPEED,{_width(long)}))/COUNT(WINDOW(SPEED,{_width(long)}))",
         "TOLL": f"=IF(OR(STOPPED>0,LAV>={limit},CNT<={free}),0,{base}*(CNT-{free})*(CNT-{free}))",
     })
     return SheetOperator(sheet, {"reports": InputMap(rows, {"SPEED": "speed"}, key="segment")}, {"cnt": ("CNT", "long"), "slow": ("SLOW", "long"), "lav": "LAV", "stopped": ("STOPPED", "long"), "toll": ("TOLL", "long")}, "segment", strategy)
