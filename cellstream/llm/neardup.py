@@ -8,9 +8,10 @@ darts up to a time that fills all coordinates are thrown, so the work is about l
 the set and in the signature, not in their product.
 
 Texts that are equal form one class at once.  The rest meet in bands of the signature;
-each member of a bucket is compared with the bucket's least member only, which settles
-groups of near copies in linear work.  Where a bucket still holds several classes, the
-members outside the least member's class are compared with all members of other classes.
+each member of a bucket is compared with the bucket's least member only, first in a few
+bands, then in all where the two are not of one class yet; this settles groups of near
+copies in linear work.  Where a bucket still holds several classes, the members outside
+the least member's class are compared with all members of other classes.
 All links are checked by the exact similarity of the shingle sets.
 """
 
@@ -204,7 +205,7 @@ def _linked(pairs: DataFrame, heads: DataFrame, similarity: float, weighted: boo
     return scored.filter(F.col("shared") * 100 >= (F.col("sum") - F.col("shared")) * hundred).select("a", "b")
 
 
-def near_duplicates(docs: DataFrame, key: str, text: str, *, similarity: float = 0.8, weighted: bool = False, rows: int = ROWS, bands: int = BANDS, width: int = WIDTH) -> DataFrame:
+def near_duplicates(docs: DataFrame, key: str, text: str, *, similarity: float = 0.8, weighted: bool = False, rows: int = ROWS, bands: int = BANDS, width: int = WIDTH, early: int = 6) -> DataFrame:
     """Rows (key, class_id, keep) for every row of ``docs``.
 
     Two texts are linked if their sets of ``width``-word shingles (with counts, if
@@ -219,15 +220,28 @@ def near_duplicates(docs: DataFrame, key: str, text: str, *, similarity: float =
     heads = marks.groupBy("same").agg(F.min("key").alias("head"))
     member = written(marks.select("key", "same").join(heads, "same").select("key", "head"), "member")
     first = written(marks.join(member.filter("key = head").select("key").distinct(), "key", "left_semi").dropDuplicates(["key"]), "first")
-    buckets = first.select("key", F.explode("bands").alias("band"))
+    buckets = first.select("key", F.posexplode("bands").alias("place", "band"))
     shared = buckets.groupBy("band").agg(F.min("key").alias("least"), F.count(F.lit(1)).alias("size")).filter("size > 1").select("band", "least")
     meets = written(buckets.join(shared, "band"), "meets")
     bodies = base.join(first.select("key"), "key", "left_semi")
-    stars = meets.filter("key <> least").select(F.col("key").alias("a"), F.col("least").alias("b")).distinct()
     limit = _flag_limit(rows * bands, similarity)
-    links = written(_linked(_alike(stars, first, limit, similarity), bodies, similarity, weighted, width), "links")
-    classes = connected_components(links, "a", "b")
-    tied = meets.join(classes.withColumnRenamed("node", "key"), "key", "left").withColumn("own", F.coalesce("component", "key"))
+
+    def checked(stars: DataFrame, label: str) -> DataFrame:
+        return written(_linked(_alike(stars, first, limit, similarity), bodies, similarity, weighted, width), label)
+
+    def named_by(classes: DataFrame, column: str, own: str) -> DataFrame:
+        return classes.select(F.col("node").alias(column), F.col("component").alias(own))
+
+    # a few bands first: they settle most of a group of near copies, at a few pairs a member
+    stars = meets.filter(f"key <> least and place < {early}").select(F.col("key").alias("a"), F.col("least").alias("b")).distinct()
+    links = checked(stars, "links")
+    classes = written(connected_components(links, "a", "b"), "classes")
+    # then all bands, for members that are not of their bucket's least member's class yet
+    apart = meets.filter("key <> least").join(named_by(classes, "key", "own"), "key", "left").join(named_by(classes, "least", "main"), "least", "left")
+    stars = apart.filter(F.coalesce("own", "key") != F.coalesce("main", "least")).select(F.col("key").alias("a"), F.col("least").alias("b")).distinct()
+    links = written(links.unionByName(checked(stars, "second")), "both")
+    classes = written(connected_components(links, "a", "b"), "classes")
+    tied = meets.join(named_by(classes, "key", "component"), "key", "left").withColumn("own", F.coalesce("component", "key"))
     named = tied.filter("key = least").select("band", F.col("own").alias("main"))
     rest = written(tied.join(named, "band").select("band", "key", "own", "main"), "rest")
     aside = rest.filter("own <> main").select("band", F.col("key").alias("a"), F.col("own").alias("own_a"))
@@ -236,7 +250,7 @@ def near_duplicates(docs: DataFrame, key: str, text: str, *, similarity: float =
     # unlike members fail the test of the flags inside the join, so they are never rows
     more = aside.join(marks_of("a"), "a").join(facing.join(marks_of("b"), "b"), "band").filter((F.col("own_a") != F.col("own_b")) & _alike_flags(limit, similarity))
     pairs = more.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-    late = written(_linked(pairs, bodies, similarity, weighted, width), "late")
+    late = written(_linked(pairs, bodies, similarity, weighted, width), "late")  # the flags are tested already
     final = connected_components(links.union(late), "a", "b").withColumnRenamed("node", "head")
     out = member.join(final, "head", "left").select("key", F.coalesce("component", "head").alias("class_id"))
     return out.select(F.col("key").alias(key), "class_id", (F.col("key") == F.col("class_id")).alias("keep"))
