@@ -22,6 +22,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import xxhash
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -69,35 +70,65 @@ def _hashes(words: list[bytes]) -> np.ndarray:
     return np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words)).view(np.int64)
 
 
+class _Tally:
+    """Strings and words of one block so far, with the counts of training texts."""
+
+    def __init__(self):
+        self.items, self.seen, self.words = [], [], (Counter(), Counter())
+
+    def add(self, texts: list[bytes], out: bool) -> None:
+        tokens = [_tokens(t) for t in texts]
+        for t in tokens:
+            self.words[out].update(t)
+        got, n = np.unique(_grams(tokens)[0], return_counts=True)
+        self.items.append(got)
+        self.seen.append(np.zeros(len(got), np.int64) if out else n)
+        if len(self.items) > 8:
+            self.merge()
+
+    def merge(self) -> None:
+        items, back = np.unique(np.concatenate(self.items), return_inverse=True)
+        self.seen = [np.bincount(back, weights=np.concatenate(self.seen), minlength=len(items)).astype(np.int64)]
+        self.items = [items]
+
+    def rows(self, block: int) -> pd.DataFrame:
+        self.merge()
+        words, others = self.words
+        for w in others:
+            words.setdefault(w, 0)
+        names = list(words)
+        kind = np.repeat(np.array([0, 1], np.int8), [len(self.items[0]), len(names)])
+        item = np.concatenate((self.items[0], _hashes(names)))
+        seen = np.concatenate((self.seen[0], np.fromiter(map(words.__getitem__, names), np.int64, len(names))))
+        return pd.DataFrame({"block": block, "kind": kind, "item": item, "seen": seen})
+
+
 def block_counts(docs: DataFrame) -> DataFrame:
-    """Rows (block, kind, item, seen): strings (kind 0) and words (kind 1, by 64-bit hash) of every block, and how often training texts hold them."""
-
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        train, other = [[], []], [[], []]
-        words: list[Counter] = [Counter(), Counter()]
-        for lo, hi in _chunks(pdf):
-            part = pdf.iloc[lo:hi]
-            for out in (0, 1):
-                texts = [_tokens(t) for t in part["body"][part["out"] == bool(out)]]
-                if not texts:
-                    continue
-                for t in texts:
-                    words[out].update(t)
-                got, n = np.unique(_grams(texts)[0], return_counts=True)
-                (other if out else train)[0].append(got)
-                (other if out else train)[1].append(n if not out else np.zeros(len(got), np.int64))
-        rows = []
-        both = [np.concatenate(x) if x else np.zeros(0, np.int64) for x in (train[0] + other[0], train[1] + other[1])]
-        items, back = np.unique(both[0], return_inverse=True)
-        rows.append((np.zeros(len(items), np.int8), items, np.bincount(back, weights=both[1], minlength=len(items)).astype(np.int64)))
-        for w in words[0].keys() | words[1].keys():
-            words[0].setdefault(w, 0)
-        names = list(words[0])
-        rows.append((np.ones(len(names), np.int8), _hashes(names), np.fromiter(map(words[0].__getitem__, names), np.int64, len(names))))
-        kind, item, seen = (np.concatenate(x) for x in zip(*rows, strict=True))
-        return pd.DataFrame({"block": pdf["block"].iloc[0], "kind": kind, "item": item, "seen": seen})
-
-    return docs.groupBy("block").applyInPandas(run, "block long, kind byte, item long, seen long")
+    """Rows (block, kind, item, seen): strings (kind 0) and words (kind 1, by 64-bit hash) of every block, and how often training texts hold them.
+
+    A task counts the blocks it reads; a block that two tasks share has rows of both.
+    """
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        block, tally = None, _Tally()
+        for frame in frames:
+            ids = frame["block"].to_numpy()
+            cuts = [0, *(np.flatnonzero(ids[1:] != ids[:-1]) + 1).tolist(), len(ids)] if len(ids) else [0]
+            for lo, hi in zip(cuts, cuts[1:], strict=False):
+                if block is not None and ids[lo] != block:
+                    yield tally.rows(block)
+                    tally = _Tally()
+                block = int(ids[lo])
+                part = frame.iloc[lo:hi]
+                for a, b in _chunks(part):
+                    some = part.iloc[a:b]
+                    for out in (False, True):
+                        if len(texts := some["body"][some["out"] == out].tolist()):
+                            tally.add(texts, out)
+        if block is not None:
+            yield tally.rows(block)
+
+    return docs.select("block", "out", "body").mapInPandas(run, "block long, kind byte, item long, seen long")
 
 
 def _kt(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -223,7 +254,7 @@ def string_scores(strings: DataFrame) -> DataFrame:
     return marked.groupBy("group").applyInPandas(score, "item long, logp double")
 
 
-def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_bytes: int = 24_000_000) -> DataFrame:
+def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_bytes: int = 32_000_000) -> DataFrame:
     """Rows (key, held_out, n_tokens, n_known, train_tokens, base_score, score, bytes, bits_per_byte) for every row.
 
     Learns from rows that are not held out.  score is the tree's log10 probability of the
@@ -232,10 +263,15 @@ def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_by
     64-bit hashes.
     """
     body = F.coalesce(F.col(text), F.lit("")).cast("binary")
-    small = docs.select(F.col(key).cast("long").alias("key"), body.alias("body"), held_out(F.col(key), divisor).alias("out"))
-    size, n_train = small.agg(F.coalesce(F.sum(F.length("body") + 1), F.lit(0)), F.coalesce(F.sum((~F.col("out")).cast("long")), F.lit(0))).first()
-    blocks = max(1, -(-size // block_bytes))
-    dealt = small.withColumn("block", F.pmod(F.xxhash64("key", "body"), F.lit(blocks)))
+    columns = [F.col(key).cast("long").alias("key"), body.alias("body"), held_out(F.col(key), divisor).alias("out")]
+    place = [F.col("_metadata.file_path").alias("path"), F.col("_metadata.row_index").alias("at")]
+    try:
+        small = docs.select(*columns, *place)
+    except AnalysisException:  # not rows of files as they are
+        small = written(docs.select(*columns), "texts").select("key", "body", "out", *place)
+    size, n, n_train = small.agg(F.coalesce(F.sum(F.length("body") + 1), F.lit(0)), F.count(F.lit(1)), F.coalesce(F.sum((~F.col("out")).cast("long")), F.lit(0))).first()
+    rows_per_block = max(1, block_bytes * n // max(size, 1))
+    dealt = small.withColumn("block", F.xxhash64("path", F.expr(f"at div {rows_per_block}L"))).drop("path", "at")
     counts = written(block_counts(dealt), "counts")
     totals = written(counts.groupBy("kind", "item").agg(F.sum("seen").alias("seen")), "totals")
     words = totals.filter("kind = 1")
@@ -250,8 +286,10 @@ def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_by
             return pd.DataFrame({"key": [], "out": [], "n_tokens": [], "n_known": [], "base_score": [], "score": [], "bytes": []})
         string = (given["kind"] == 0).to_numpy()
         item, value = given["item"].to_numpy(), given["value"].to_numpy()
-        index, logp = pd.Index(item[string]), value[string]
-        seen = dict(zip(item[~string].tolist(), value[~string].tolist(), strict=True))
+        own, first = np.unique(item[string], return_index=True)
+        index, logp = pd.Index(own), value[string][first]
+        hashed, first = np.unique(item[~string], return_index=True)
+        seen = value[~string][first]
         low = np.log10(1 / (total + distinct + 1))
         end = n_train
         rows = {"n_tokens": [], "n_known": [], "base_score": [], "score": [], "bytes": []}
@@ -259,7 +297,7 @@ def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_by
         for lo, hi in _chunks(texts):
             tokens = [_tokens(t) for t in texts["body"].iloc[lo:hi]]
             new = list({w for t in tokens for w in t} - known.keys())
-            known.update(zip(new, map(seen.__getitem__, _hashes(new).tolist()), strict=True))
+            known.update(zip(new, seen[np.searchsorted(hashed, _hashes(new))].tolist(), strict=True))
             grams, sizes = _grams(tokens)
             per = np.add.reduceat(logp[index.get_indexer(grams)], np.concatenate(([0], np.cumsum(sizes)[:-1])))
             for t in tokens:
