@@ -90,7 +90,7 @@ class SheetOperator:
         if self._ir is None:
             inputs = {c: InputCell(n, a) for n, i in self.inputs.items() for c, a in i.cells.items()}
             ir = passes.eliminate_dead(passes.fold_constants(build_ir(self.sheet, inputs, [c for c, _ in self.outputs.values()])))
-            self._ir = ir if self.strategy == "fold" else passes.running_sums(ir)
+            self._ir = ir if self.strategy == "fold" or len(self.inputs) > 1 else passes.running_sums(ir)
         return self._ir
 
     @property
@@ -118,7 +118,7 @@ class SheetOperator:
         log = self.punctuated() if self.fire == "punctuation" else self.log()
         if self.needs_fold():
             return self.fold(log)
-        low = Lowering(self.ir, log, [self.key], self.strategy)
+        low = Lowering(self.ir, log, [self.key], self.strategy, single=len(self.inputs) == 1)
         df = low.run()
         values = [low.val(c).v.alias(f"v_{n}") for n, (c, _) in self.outputs.items()]
         return df.select(self.key, "t", "src", *values, *[low.tick(c).alias(f"t_{n}") for n, (c, _) in self.outputs.items()])

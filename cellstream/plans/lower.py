@@ -41,13 +41,13 @@ def literal(x: object) -> Val:
 class Lowering:
     """Columns of the cells over one log: ``c`` value, ``c__t`` tick, ``c__e`` error where the cell can fail."""
 
-    def __init__(self, ir: SheetIR, log: DataFrame, key: list[str], strategy: str = "auto"):
+    def __init__(self, ir: SheetIR, log: DataFrame, key: list[str], strategy: str = "auto", single: bool = True):
         self.ir, self.df, self.key, self.strategy = ir, log, key, strategy
         self.streams = sorted({n.stream for n in ir.nodes.values() if isinstance(n, InputCell)})
         self.kinds: dict[str, str] = {}
         self.fails: set[str] = set()
         self.grow = Window.partitionBy(*key).orderBy("t").rowsBetween(Window.unboundedPreceding, 0)
-        self.single = len(self.streams) == 1
+        self.single = single and len(self.streams) == 1
         self.place = {c: f"c{i}" for i, c in enumerate(ir.nodes)}  # cells of any name, beside any other column
 
     def val(self, cell: str) -> Val:
