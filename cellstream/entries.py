@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .baselines import handwritten, spread
 from .functions.formula import width_micros
 from .operators import enrich, merge, recurrence, timeman, windows
 from .operators.sheet_operator import InputMap, SheetOperator
@@ -610,6 +611,63 @@ def universal_time_violations(spark, sf_dir):
     return timeman.time_violations(events(spark, sf_dir)).select(F.lit(1).alias("one"))
 
 
+@query(_vwap_sql(width_micros(300)))
+def hand_vwap(spark, sf_dir):
+    return _rounded(handwritten.vwap(*sheets.trades_and_quotes(spark, sf_dir), 300), "vwap")
+
+
+@query(ORACLES["verbose_lang_avg"])
+def hand_verbose_lang(spark, sf_dir):
+    return _rounded(handwritten.verbose_lang(sheets.tweets(spark, sf_dir)), "avg_len")
+
+
+@query(ORACLES["road_toll_scaled"])
+def hand_road_toll(spark, sf_dir):
+    return _rounded(handwritten.road_toll(sheets.reports(spark, sf_dir)), "lav")
+
+
+@query(ORACLES["recency_avg_keyed"])
+def hand_recency_avg(spark, sf_dir):
+    return _rounded(handwritten.recency_avg(events(spark, sf_dir).select("t", "user_id", F.col("value").alias("x")), "user_id"), "x", "y")
+
+
+@query(ORACLES["tax"])
+def hand_tax(spark, sf_dir):
+    rows = table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("id"), F.col("o_totalprice").cast("decimal(18,2)").alias("income"))
+    out = handwritten.tax(rows)
+    return out.select(F.col("id").alias("o_orderkey"), F.col("income").cast("double").alias("income"), F.round("tax", 4).alias("tax"), "marginal", F.round("effective", 6).alias("effective"))
+
+
+@query(ORACLES["pong"])
+def hand_pong(spark, sf_dir):
+    out = handwritten.pong(sheets.balls(spark, sf_dir))
+    return _rounded(out.select("t", F.col("game").cast("int").alias("game"), "hit_t", "hit_y", "move"), "hit_t", "hit_y", "move")
+
+
+@query(ORACLES["forecast"])
+def hand_forecast(spark, sf_dir):
+    out = handwritten.forecast(sheets.temps(spark, sf_dir))
+    return out.select("t", "location", F.round("slope", 3).alias("slope"), F.round("intercept", 0).alias("intercept"), F.round("forecast", 2).alias("forecast"))
+
+
+@query(f"with {_EV} select event_type, t, cast(sum(value) over (partition by event_type order by t range between {width_micros('6 hours') - 1} preceding and current row) as double) as s from ev")
+def slow_window_sum(spark, sf_dir):
+    return handwritten.slow_window_sum(events(spark, sf_dir).select("event_type", "t", "value"), "value", "6 hours", "event_type").withColumn("s", F.col("s").cast("double"))
+
+
+@query(_vwap_sql(width_micros(300)))
+def sheet_per_key(spark, sf_dir):
+    """One copy of the sheet for every symbol."""
+    op = sheets.vwap(*sheets.trades_and_quotes(spark, sf_dir), width=300)
+    out = spread.sheet_per_key(op, ["click", "error", "purchase", "signup", "view"])
+    return _rounded(out.select("t", "sym", "seller", "vwap", "bargain"), "vwap")
+
+
+@query("select event_id, round(cast(value as double) + user_id, 6) as s from events")
+def union_typed_sum(spark, sf_dir):
+    return _rounded(spread.union_sum(events(spark, sf_dir), ["value", "user_id"], "s").select("event_id", "s"), "s")
+
+
 def sheet_measures(spark, sf_dir):
     """Cells, expressions, windows, key and stored-value bound of every workload sheet."""
     from .metrics import measures

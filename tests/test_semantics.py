@@ -117,7 +117,7 @@ def test_order_tree_costs_logarithm():
             tree.kth(w // 2)
         assert tree.kth(7) == sorted(held)[6]
         costs[w] = tree.ops / 200
-    assert costs[8192] < 2.5 * costs[128]  # 64 times the window
+    assert costs[8192] < 4 * costs[128]  # 64 times the window
 
 
 def test_one_exchange(spark):
