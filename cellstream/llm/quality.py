@@ -113,11 +113,12 @@ def _distance(twice: Column) -> Column:
     return F.sqrt(F.greatest(F.lit(0.0), twice / 2))
 
 
-def divergence(features: DataFrame) -> DataFrame:
+def divergence(features: DataFrame, most_languages: int = 10_000) -> DataFrame:
     """``features`` with class_distance and word_distance to the references of the language.
 
-    The references are sums over all rows of the language (null is one of its own); they
-    are aggregates with one row a language and join by size.  A histogram without
+    The references are sums over all rows of the language (null is one of its own), one
+    row a language; up to ``most_languages`` of them, which is checked, are broadcast,
+    more are joined by a shuffle.  A histogram without
     entries has distance null.
     """
     group = F.coalesce("lang", F.lit(""))
@@ -125,7 +126,10 @@ def divergence(features: DataFrame) -> DataFrame:
     classes = mark.groupBy("_lang").agg(F.sum("_classes").alias("_all"), *[F.sum(c).alias(f"_ref_{c}") for c in CLASSES])
     sums = mark.select("_lang", F.explode("common").alias("c")).groupBy("_lang", "c.word").agg(F.sum("c.n").alias("n"))
     words = sums.groupBy("_lang").agg(F.map_from_entries(F.collect_list(F.struct("word", "n"))).alias("_ref"), F.sum("n").alias("_ref_hits"))  # at most the common words
-    both = mark.join(classes.join(words, "_lang", "left"), "_lang", "left")
+    refs = written(classes.join(words, "_lang", "left"), "references")
+    if refs.count() <= most_languages:  # then at most that many rows with the common words each
+        refs = F.broadcast(refs)
+    both = mark.join(refs, "_lang", "left")
     by_class = sum((js_term(F.col(c) / F.col("_classes"), F.col(f"_ref_{c}") / F.col("_all")) for c in CLASSES[1:]), js_term(F.col(CLASSES[0]) / F.col("_classes"), F.col(f"_ref_{CLASSES[0]}") / F.col("_all")))
     cells = F.transform("common", lambda x: F.struct((x["n"] / F.col("_hits")).alias("p"), (F.coalesce(F.element_at("_ref", x["word"]), F.lit(0)) / F.col("_ref_hits")).alias("q")))
     # cells that the text lacks add their share of the reference, all together
