@@ -14,8 +14,8 @@ from pyspark.sql import functions as F
 
 from .quality import SPACE_RUN, let
 
-SCALES = (0, 2, 4, 6, 8, 10)
-SUBSETS = 12
+SCALES = (0, 2, 4, 6, 8)
+SUBSETS = 8
 
 
 def terms_of(text: Column) -> Column:
@@ -85,11 +85,19 @@ def sketch(terms: Column, scales: tuple[int, ...] = SCALES, subsets: int = SUBSE
     return F.concat(*[one(s) for s in scales])
 
 
-def fingerprint(text: Column, words: list[int], scales: tuple[int, ...] = SCALES, subsets: int = SUBSETS) -> Column:
-    """Sketch of the text's lexicon terms; a text without any is known by a hash of all of it."""
-    own = F.filter(terms_of(text), lambda t: t.isin(words)) if words else F.array().cast("array<bigint>")
-    whole = F.concat(F.array(F.concat(F.lit("="), F.substring(F.sha2(text, 256), 1, 16))))
-    return let(own, lambda t: F.when(F.size(t) == 0, whole).otherwise(sketch(t, scales, subsets)))
+def lexicon_terms(text: str, words: list[int]) -> Column:
+    """Lexicon terms of a column or lambda variable by its SQL name; the list is parsed once, as text."""
+    if not words:
+        return F.expr("cast(array() as array<bigint>)")
+    run = SPACE_RUN.replace("\\", "\\\\")
+    terms = f"transform(array_distinct(array_remove(split(lower({text}), '{run}'), '')), w -> xxhash64(w))"
+    return F.expr(f"filter({terms}, t -> t in ({', '.join(f'{w}L' if w > -(2**63) else 'cast(-9223372036854775808 as bigint)' for w in words)}))")
+
+
+def fingerprint(text: Column, terms: Column, scales: tuple[int, ...] = SCALES, subsets: int = SUBSETS) -> Column:
+    """Sketch of a text's lexicon terms; a text without any is known by a hash of all of it."""
+    whole = F.array(F.concat(F.lit("="), F.substring(F.sha2(text, 256), 1, 16)))
+    return F.when(F.size(terms) == 0, whole).otherwise(sketch(terms, scales, subsets))
 
 
 def likeness(a: Column, b: Column, scales: tuple[int, ...] = SCALES, subsets: int = SUBSETS) -> Column:
@@ -116,7 +124,7 @@ def edited_text(body: Column, after: Column) -> Column:
     return F.concat(F.substr(body, F.lit(1), n - third), F.substr(after, F.lit(1), third))
 
 
-def fingerprint_documents(docs: DataFrame, key: str, text: str, *, low: float = 0.0005, high: float = 0.05) -> DataFrame:
+def fingerprint_documents(docs: DataFrame, key: str, text: str, *, low: float = 0.01, high: float = 0.2) -> DataFrame:
     """Rows (key, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next) for every row.
 
     Null text counts as empty.  Equal texts have equal fingerprints, whatever stands
@@ -124,9 +132,12 @@ def fingerprint_documents(docs: DataFrame, key: str, text: str, *, low: float =
     """
     words = lexicon(docs, text, low, high)
     pairs = next_texts(docs, key, text).withColumn("edited", edited_text(F.col("body"), F.col("after")))
-    marks = F.array(*[fingerprint(F.col(c), words) for c in ("body", "edited", "after")])
-    out = pairs.select("key", F.length("body").cast("long").alias("n_chars"), F.sha2("edited", 256).alias("edited_sha256"), F.explode(F.array(F.struct(*[F.lit(1).alias("x"), marks.alias("m")]))).alias("t"))
-    own, other, after = (F.get("t.m", i) for i in range(3))
+    names = ("body", "edited", "after")
+    # explodes of one element keep the arrays from being worked out again where they are used
+    held = pairs.select("key", *names, F.explode(F.array(F.struct(*[lexicon_terms(c, words).alias(c) for c in names]))).alias("terms"))
+    marks = F.struct(*[fingerprint(F.col(c), F.col(f"terms.{c}")).alias(c) for c in names])
+    out = held.select("key", F.length("body").cast("long").alias("n_chars"), F.sha2("edited", 256).alias("edited_sha256"), F.explode(F.array(marks)).alias("m"))
+    own, other, after = (F.col(f"m.{c}") for c in names)
     return out.select(
         F.col("key").alias(key), "n_chars", "edited_sha256",
         F.array_join(own, "").alias("fingerprint"), F.array_join(other, "").alias("edited_fingerprint"),
