@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from . import context_tree, encoding, fingerprints, langid, licenses, neardup, packing, quality, sharding, urls
+from . import context_tree, encoding, fingerprints, langid, licenses, neardup, oracles, packing, quality, sharding, urls
 from .storage import table
 
 #: The rule list that the page contract names.
@@ -49,7 +49,8 @@ def op7_license(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality.judge_quality(table(spark, sf_dir, "documents"), "doc_id", "text", "lang")
+    out = quality.judge_quality(table(spark, sf_dir, "documents"), "doc_id", "text", "lang")
+    return out.withColumns({c: F.round(c, 6) for c in ("class_distance", "word_distance")})
 
 
 def op9_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -74,4 +75,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op5_urls": oracles.URLS, "op8_quality": oracles.QUALITY}
