@@ -45,8 +45,8 @@ def query(sql: str | None = None):
     return add
 
 
-def _rounded(df: DataFrame, *columns: str) -> DataFrame:
-    return df.withColumns({c: F.round(F.col(c).cast("double"), 6) for c in columns})
+def _rounded(df: DataFrame, *columns: str, digits: int = 6) -> DataFrame:
+    return df.withColumns({c: F.round(F.col(c).cast("double"), digits) for c in columns})
 
 
 def _vwap_sql(width: int, any_trigger: bool = False, with_clause: str = "with " + _TQ) -> str:
@@ -59,12 +59,12 @@ def _vwap_sql(width: int, any_trigger: bool = False, with_clause: str = "with "
     vw = "now" if any_trigger else f"last_value({keep}now{end}) {grow}"
     return f"""{with_clause}, log as (select {ev}), held as ({held}),
 cur as (select t, sym, last_value(seller ignore nulls) {grow} as seller, last_value(quote ignore nulls) {grow} as quote, {vw} as vwap, {'v' if any_trigger else '1'} as v from held)
-select t, sym, cast(seller as bigint) as seller, round(vwap, 6) as vwap, {'case when vwap is null then null else' if any_trigger else ''} coalesce(quote, 0) < coalesce(vwap, 0) {'end' if any_trigger else ''} as bargain from cur"""
+select t, sym, cast(seller as bigint) as seller, round(vwap, 9) as vwap, {'case when vwap is null then null else' if any_trigger else ''} coalesce(quote, 0) < coalesce(vwap, 0) {'end' if any_trigger else ''} as bargain from cur"""
 
 
 def _vwap(spark: SparkSession, sf_dir: str, width: object, **options) -> DataFrame:
     out = sheets.vwap(*sheets.trades_and_quotes(spark, sf_dir), width=width, **options).attach()
-    return _rounded(out.select("t", "sym", "seller", "vwap", "bargain"), "vwap")
+    return _rounded(out.select("t", "sym", "seller", "vwap", "bargain"), "vwap", digits=9)
 
 
 @query(_vwap_sql(width_micros(300)))
@@ -108,9 +108,9 @@ def vwap_lineitem(spark, sf_dir):
     return out.select("t", "sym", F.col("notional").cast("double").alias("notional"), "volume")
 
 
-@query(f"with {_TQ}, one as (select * from trades where sym = 'click') select t, round(cast(sum(price * vol) over w as double) / cast(sum(vol) over w as double), 6) as vwap from one window w as (order by t rows between 7 preceding and current row)")
+@query(f"with {_TQ}, one as (select * from trades where sym = 'click') select t, round(cast(sum(price * vol) over w as double) / cast(sum(vol) over w as double), 9) as vwap from one window w as (order by t rows between 7 preceding and current row)")
 def vwap_grid(spark, sf_dir):
-    return _rounded(sheets.vwap_grid(sheets.trades_and_quotes(spark, sf_dir)[0], 8, "click"), "vwap")
+    return _rounded(sheets.vwap_grid(sheets.trades_and_quotes(spark, sf_dir)[0], 8, "click"), "vwap", digits=9)
 
 
 @query(f"with {_TQ} select t, sym as key, 'trades' as src, cast(price as double) as price from trades union all select t, sym, 'quotes', cast(price as double) from quotes")
@@ -307,7 +307,7 @@ def partition_merge(spark, sf_dir):
 @query(f"select * from ({_vwap_sql(width_micros(300))}) where sym = 'click'")
 def debug_view(spark, sf_dir):
     out = sheets.vwap(*sheets.trades_and_quotes(spark, sf_dir)).debug_view("click")
-    return _rounded(out.select("t", "sym", "seller", "vwap", "bargain"), "vwap")
+    return _rounded(out.select("t", "sym", "seller", "vwap", "bargain"), "vwap", digits=9)
 
 
 _HOUR = 3_600_000_000
@@ -596,13 +596,13 @@ def stream_kalman(spark, sf_dir):
 
 @query(_vwap_sql(width_micros(300)))
 def stream_vwap(spark, sf_dir):
-    trades = _stream_events(spark, sf_dir).filter("event_id % 4 <> 0").select("t", F.col("event_type").alias("sym"), F.col("value").alias("price"), (F.col("k") + 1).alias("vol"))
-    quotes = _stream_events(spark, sf_dir).filter("event_id % 4 = 0").select("t", F.col("event_type").alias("sym"), F.col("value").alias("price"), F.col("user_id").alias("seller"))
+    trades = _stream_events(spark, sf_dir).filter("event_id % 4 <> 0").select("t", F.col("event_type").alias("sym"), F.col("value").cast("decimal(18,2)").alias("price"), (F.col("k") + 1).alias("vol"))
+    quotes = _stream_events(spark, sf_dir).filter("event_id % 4 = 0").select("t", F.col("event_type").alias("sym"), F.col("value").cast("decimal(18,2)").alias("price"), F.col("user_id").alias("seller"))
     op = sheets.vwap(trades, quotes)
     op.outputs = {"seller": ("SELLER", "long"), "vwap": ("VWAP", "double"), "bargain": ("BARGAIN", "boolean")}
     out, path = op.attach(), checkpoint_path(spark, "stream")
     processor.run_files(out, path, checkpoint_path(spark, "state"))
-    return _rounded(spark.read.schema(out.schema).parquet(path).select("t", "sym", "seller", "vwap", "bargain"), "vwap")
+    return _rounded(spark.read.schema(out.schema).parquet(path).select("t", "sym", "seller", "vwap", "bargain"), "vwap", digits=9)
 
 
 @query("select 1 as one where false")
@@ -613,7 +613,7 @@ def universal_time_violations(spark, sf_dir):
 
 @query(_vwap_sql(width_micros(300)))
 def hand_vwap(spark, sf_dir):
-    return _rounded(handwritten.vwap(*sheets.trades_and_quotes(spark, sf_dir), 300), "vwap")
+    return _rounded(handwritten.vwap(*sheets.trades_and_quotes(spark, sf_dir), 300), "vwap", digits=9)
 
 
 @query(ORACLES["verbose_lang_avg"])
@@ -660,7 +660,7 @@ def sheet_per_key(spark, sf_dir):
     """One copy of the sheet for every symbol."""
     op = sheets.vwap(*sheets.trades_and_quotes(spark, sf_dir), width=300)
     out = spread.sheet_per_key(op, ["click", "error", "purchase", "signup", "view"])
-    return _rounded(out.select("t", "sym", "seller", "vwap", "bargain"), "vwap")
+    return _rounded(out.select("t", "sym", "seller", "vwap", "bargain"), "vwap", digits=9)
 
 
 @query("select event_id, round(cast(value as double) + user_id, 6) as s from events")

@@ -8,6 +8,7 @@ from dataclasses import dataclass, field
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions.formula import SheetError
 from ..functions.library import Err
@@ -144,6 +145,7 @@ class SheetOperator:
         kinds = [kind or "double" for _, (_, kind) in outputs]
         schema = f"{key} {log.schema[key].dataType.simpleString()}, t long, src string, " + ", ".join([f"v_{n} {k}" for (n, _), k in zip(outputs, kinds, strict=True)] + [f"t_{n} boolean" for n, _ in outputs])
         numeric = [k not in ("string", "boolean") for k in kinds]
+        whole = {f.name for f in log.schema.fields if isinstance(f.dataType, T.IntegralType)}
 
         def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             group, sheet = object(), None
@@ -153,7 +155,7 @@ class SheetOperator:
                 for i, (g, t, src) in enumerate(zip(columns[key], columns["t"], columns["src"], strict=True)):
                     if g != group:
                         group, sheet = g, SheetInstance(ir)
-                    sheet.set(src, {c: _plain(columns[a][i]) for c, a in cells[src].items()})
+                    sheet.set(src, {c: _plain(columns[a][i], a in whole) for c, a in cells[src].items()})
                     now = sheet.compute(t)
                     values = [sheet.values.get(c) for _, (c, _) in outputs]
                     values = [None if isinstance(v, Err) or v is None else float(v) if num else v for v, num in zip(values, numeric, strict=True)]
@@ -197,9 +199,9 @@ class SheetOperator:
         return SheetOperator(self.sheet, cut, self.outputs, self.partition_by, self.strategy).attach().filter((F.col("t") > low) & (F.col("t") <= high))
 
 
-def _plain(x: object) -> object:
-    """Missing values of a pandas column as absent."""
-    return None if x is None or (isinstance(x, float) and x != x) else x
+def _plain(x: object, whole: bool) -> object:
+    """Missing values of a pandas column as absent, whole numbers as such: a null makes floats of them."""
+    return None if x is None or (isinstance(x, float) and x != x) else int(x) if whole else x
 
 
 def run_pipeline(first: SheetOperator, *rest) -> DataFrame:

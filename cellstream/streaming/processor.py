@@ -13,6 +13,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.library import Err
@@ -49,7 +50,7 @@ def attach_stream(op, slack: str | None = None, with_late: bool = False) -> Data
                 continue
             last = t
             by = dict(zip(columns, values, strict=True))
-            sheet.set(src, {c: None if pd.isna(by[a]) else by[a] for c, a in cells[src].items()})
+            sheet.set(src, {c: None if pd.isna(by[a]) else int(by[a]) if a in whole else by[a] for c, a in cells[src].items()})
             now = sheet.compute(t)
             if not any(c in now for _, (c, _) in outputs):
                 continue
@@ -60,6 +61,7 @@ def attach_stream(op, slack: str | None = None, with_late: bool = False) -> Data
             state.setTimeoutTimestamp(max(int(min(r[0] for r in held) / 1000) + 1, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame(rows, columns=[key, "t", "late", *[n for n, _ in outputs]])
 
+    whole = {f.name for f in log.schema.fields if isinstance(f.dataType, T.IntegralType)}  # pandas makes floats of those with nulls
     columns = [c for c in log.columns if c not in (key, "t", "src", "_at")]
     timeout = GroupStateTimeout.EventTimeTimeout if waits else GroupStateTimeout.NoTimeout
     out = log.groupBy(key).applyInPandasWithState(run, schema, "state binary", "append", timeout)
