@@ -54,7 +54,7 @@ def as_number(x: Val) -> Val:
         return Val(F.coalesce(x.v, F.lit(0)), "num", x.err)
     if x.kind == "bool":
         return Val(F.coalesce(x.v.cast("int"), F.lit(0)), "num", x.err)
-    number = F.try_to_number(x.v, F.lit("S99999999999999999999.999999999999")) if False else x.v.try_cast("double")
+    number = x.v.try_cast("double")
     bad = F.when(x.v.isNotNull() & number.isNull(), F.lit(VALUE))
     return Val(F.coalesce(number, F.lit(0.0)), "num", _either(x.err, bad))
 
@@ -369,7 +369,7 @@ _textual("RIGHT", lambda s, n: s[max(0, len(s) - int(n)) :], lambda s, n: F.righ
 _textual("MID", lambda s, i, n: s[int(i) - 1 : int(i) - 1 + int(n)], lambda s, i, n: F.substr(s, i.cast("int"), n.cast("int")), "tnn", "str")
 _textual("UPPER", str.upper, F.upper, "t", "str")
 _textual("LOWER", str.lower, F.lower, "t", "str")
-_textual("TRIM", lambda s: " ".join(s.split(" ")).strip() if "  " not in s else " ".join(x for x in s.split(" ") if x), lambda s: F.trim(F.regexp_replace(s, " +", " ")), "t", "str")
+_textual("TRIM", lambda s: " ".join(x for x in s.split(" ") if x), lambda s: F.trim(F.regexp_replace(s, " +", " ")), "t", "str")
 _textual("SUBSTITUTE", lambda s, a, b: s.replace(a, b) if a else s, lambda s, a, b: F.replace(s, a, b), "ttt", "str")
 _textual("REPT", lambda s, n: s * int(n), lambda s, n: F.repeat(s, n.cast("int")), "tn", "str")
 _textual("EXACT", lambda a, b: a == b, lambda a, b: a == b, "tt", "bool")
@@ -390,7 +390,7 @@ def _find_python(a, b, start=1):
 
 def _find_spark(a: Val, b: Val, start: Val | None = None) -> Val:
     x, y = as_text(a), as_text(b)
-    at = F.locate if False else F.position(x.v, y.v, (start.v if start else F.lit(1)).cast("int"))
+    at = F.position(x.v, y.v, (start.v if start else F.lit(1)).cast("int"))
     return Val(F.when(at > 0, at), "num", _either(first_error(x, y), F.when(at == 0, F.lit(VALUE))))
 
 
