@@ -48,6 +48,7 @@ def next_texts(docs: DataFrame, key: str, text: str, rows_per_bucket: int = 2000
     if not n:
         return base.withColumn("after", F.col("body"))
     least, most = least or 0, most or 0
+    rows_per_bucket = max(rows_per_bucket, -(-n // 1_000_000))  # at most about two million buckets
     width = max(1, (most - least + 1) * rows_per_bucket // n)
     bucket = F.coalesce(F.expr(f"(key - {least}L) div {width}L"), F.lit(-1).cast("long"))
     order = [F.col("key").desc_nulls_last(), F.xxhash64("body")]
@@ -57,7 +58,7 @@ def next_texts(docs: DataFrame, key: str, text: str, rows_per_bucket: int = 2000
     wrap = heads.agg(F.max_by(F.struct("bucket", "head"), "bucket").alias("top"))
     hosts = heads.select("bucket", F.lag("bucket").over(chain).alias("from"), F.lag("head").over(chain).alias("head")).crossJoin(F.broadcast(wrap))
     hosts = hosts.select(F.col("bucket").alias("host"), F.coalesce("from", "top.bucket").alias("bucket"), F.when(F.col("from").isNull(), F.col("top.head")).otherwise(F.col("head")).alias("head"))
-    guests = marked.join(hosts, "bucket").filter(F.col("key").eqNullSafe(F.col("head"))).select("key", "body", F.col("host").alias("bucket"), F.lit(1).alias("guest"))
+    guests = marked.join(F.broadcast(hosts), "bucket").filter(F.col("key").eqNullSafe(F.col("head"))).select("key", "body", F.col("host").alias("bucket"), F.lit(1).alias("guest"))
     both = marked.withColumn("guest", F.lit(0)).unionByName(guests)
     after = F.lead("body").over(Window.partitionBy("bucket").orderBy("guest", *order))
     return both.withColumn("after", after).filter("guest = 0").select("key", "body", "after")
