@@ -13,9 +13,10 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .quality import SPACE_RUN, let
+from .storage import written
 
-SCALES = (0, 2, 4, 6, 8)
-SUBSETS = 8
+SCALES = (0, 2, 4, 6, 8, 10)
+SUBSETS = 12
 
 
 def terms_of(text: Column) -> Column:
@@ -23,8 +24,8 @@ def terms_of(text: Column) -> Column:
     return F.transform(F.array_distinct(F.array_remove(F.split(F.lower(text), SPACE_RUN), "")), lambda w: F.xxhash64(w))
 
 
-def lexicon(docs: DataFrame, text: str, low: float, high: float) -> list[int]:
-    """Hashes of terms that occur in more than ``low`` and at most ``high`` of all texts.
+def lexicon(docs: DataFrame, text: str, low: float, high: float) -> DataFrame:
+    """Written table (term) of the hashes of terms that occur in more than ``low`` and at most ``high`` of all texts.
 
     All texts count.  Every term of the lexicon takes more than low * n of the at most
     n * (mean distinct terms a text) occurrences, so there are fewer than that mean
@@ -32,8 +33,16 @@ def lexicon(docs: DataFrame, text: str, low: float, high: float) -> list[int]:
     """
     n = docs.count()
     terms = docs.select(F.explode(terms_of(F.col(text))).alias("term")).groupBy("term").count()
-    rows = terms.filter((F.col("count") > low * n) & (F.col("count") <= high * n) & (F.col("count") > 1)).select("term").collect()
-    return sorted(r[0] for r in rows)
+    return written(terms.filter((F.col("count") > low * n) & (F.col("count") <= high * n) & (F.col("count") > 1)).select("term"), "lexicon")
+
+
+def lexicon_cells(words: DataFrame) -> tuple[Column, int]:
+    """The lexicon as one value, an array of cells of about one term, and the count of cells; a term lies in the cell of its hash."""
+    size = max(1, words.count())
+    cells = words.groupBy(F.pmod("term", F.lit(size)).alias("cell")).agg(F.collect_list("term").alias("terms"))
+    every = words.sparkSession.range(size).withColumnRenamed("id", "cell").join(cells, "cell", "left")
+    held = F.struct("cell", F.coalesce("terms", F.array().cast("array<bigint>")).alias("terms"))
+    return every.agg(F.transform(F.array_sort(F.collect_list(held)), lambda c: c["terms"])).scalar(), size
 
 
 def next_texts(docs: DataFrame, key: str, text: str, rows_per_bucket: int = 2000) -> DataFrame:
@@ -72,7 +81,7 @@ def sketch(terms: Column, scales: tuple[int, ...] = SCALES, subsets: int = SUBSE
     """
     def one(scale: int) -> Column:
         salted = F.transform(terms, lambda t: F.struct(F.pmod(F.xxhash64(t, F.lit(scale)), F.lit(subsets << scale)).alias("g"), t.alias("t")))
-        few = F.array_sort(F.filter(salted, lambda x: x["g"] < subsets))
+        few = F.sort_array(F.filter(salted, lambda x: x["g"] < subsets))
 
         def cell(few: Column, g: int) -> Column:
             code = lambda own: F.lower(F.lpad(F.hex(F.xxhash64(own).bitwiseAND(F.lit(0xFFFF))), 4, "0"))
@@ -86,13 +95,10 @@ def sketch(terms: Column, scales: tuple[int, ...] = SCALES, subsets: int = SUBSE
     return F.concat(*[one(s) for s in scales])
 
 
-def lexicon_terms(text: str, words: list[int]) -> Column:
-    """Lexicon terms of a column or lambda variable by its SQL name; the list is parsed once, as text."""
-    if not words:
-        return F.expr("cast(array() as array<bigint>)")
-    run = SPACE_RUN.replace("\\", "\\\\")
-    terms = f"transform(array_distinct(array_remove(split(lower({text}), '{run}'), '')), w -> xxhash64(w))"
-    return F.expr(f"filter({terms}, t -> t in ({', '.join(f'{w}L' if w > -(2**63) else 'cast(-9223372036854775808 as bigint)' for w in words)}))")
+def lexicon_terms(texts: Column, cells: Column, size: int) -> Column:
+    """For each of an array of texts the terms that the lexicon has; each is looked up in its own cell."""
+    known = lambda cells: lambda t: F.array_contains(F.get(cells, F.pmod(t, F.lit(size)).cast("int")), t)
+    return let(cells, lambda cells: F.transform(texts, lambda t: F.filter(terms_of(t), known(cells))))
 
 
 def fingerprint(text: Column, terms: Column, scales: tuple[int, ...] = SCALES, subsets: int = SUBSETS) -> Column:
@@ -125,18 +131,19 @@ def edited_text(body: Column, after: Column) -> Column:
     return F.concat(F.substr(body, F.lit(1), n - third), F.substr(after, F.lit(1), third))
 
 
-def fingerprint_documents(docs: DataFrame, key: str, text: str, *, low: float = 0.01, high: float = 0.2) -> DataFrame:
+def fingerprint_documents(docs: DataFrame, key: str, text: str, *, low: float = 0.0005, high: float = 0.05) -> DataFrame:
     """Rows (key, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next) for every row.
 
     Null text counts as empty.  Equal texts have equal fingerprints, whatever stands
     around them.  An empty table gives no rows; of one document the next is itself.
     """
-    words = lexicon(docs, text, low, high)
+    cells, size = lexicon_cells(lexicon(docs, text, low, high))
     pairs = next_texts(docs, key, text).withColumn("edited", edited_text(F.col("body"), F.col("after")))
     names = ("body", "edited", "after")
     # explodes of one element keep the arrays from being worked out again where they are used
-    held = pairs.select("key", *names, F.explode(F.array(F.struct(*[lexicon_terms(c, words).alias(c) for c in names]))).alias("terms"))
-    marks = F.struct(*[fingerprint(F.col(c), F.col(f"terms.{c}")).alias(c) for c in names])
+    found = pairs.withColumn("cells", cells).withColumn("terms", lexicon_terms(F.array(*names), F.col("cells"), size))
+    held = found.select("key", *names, F.explode(F.array("terms")).alias("terms"))
+    marks = F.struct(*[fingerprint(F.col(c), F.get("terms", i)).alias(c) for i, c in enumerate(names)])
     out = held.select("key", F.length("body").cast("long").alias("n_chars"), F.sha2("edited", 256).alias("edited_sha256"), F.explode(F.array(marks)).alias("m"))
     own, other, after = (F.col(f"m.{c}") for c in names)
     return out.select(

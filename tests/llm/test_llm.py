@@ -289,6 +289,14 @@ def test_fingerprints(spark):
     assert fingerprints.fingerprint_documents(docs(spark, ["x"]).limit(0), "doc_id", "text").count() == 0
 
 
+def test_fingerprints_know_texts_by_rare_terms(spark):
+    # every word is in 0.5 % of the texts
+    texts = [" ".join(f"w{i // 2}x{j}" for j in range(60)) + f" end{i}" for i in range(400)]
+    rows = fingerprints.fingerprint_documents(docs(spark, texts), "doc_id", "text").collect()
+    assert not any(r["fingerprint"].startswith("=") for r in rows)
+    assert sum(r["near_edited"] > 0 for r in rows) > 360
+
+
 def brute_tree(train, text, depth):
     """Context-tree weighting by its recursion over sets of symbols."""
     import math
