@@ -1,6 +1,6 @@
 """I-Match document fingerprints with randomised lexicon subsets, in DataFrame operations only.
 
-A corpus pass counts in how many texts each term occurs.  Terms whose share of texts lies
+A corpus pass counts in how many distinct texts each term occurs.  Terms whose share lies
 in a band (an inverse-document-frequency band) form the lexicon.  A text's distinct
 lexicon terms, sorted, are hashed once for every randomised subset of the lexicon; the
 subsets come in scales of growing sparsity, so that texts with a handful and with
@@ -25,14 +25,19 @@ def terms_of(text: Column) -> Column:
 
 
 def lexicon(docs: DataFrame, text: str, low: float, high: float) -> DataFrame:
-    """Written table (term) of the hashes of terms that occur in more than ``low`` and at most ``high`` of all texts.
+    """Written table (term) of the hashes of terms that occur in more than ``low`` and at most ``high`` of all distinct texts.
 
-    All texts count.  Every term of the lexicon takes more than low * n of the at most
-    n * (mean distinct terms a text) occurrences, so there are fewer than that mean
-    divided by ``low`` terms, however large the table is.
+    All texts count, copies once, so that many copies do not push their own words out of
+    the band.  Every term of the lexicon takes more than low * n of the at most n * (mean
+    distinct terms a text) occurrences, so there are fewer than that mean divided by
+    ``low`` terms, however large the table is.
     """
-    n = docs.count()
-    terms = docs.select(F.explode(terms_of(F.col(text))).alias("term")).groupBy("term").count()
+    body = F.coalesce(F.col(text), F.lit(""))
+    digest = F.unhex(F.sha2(body, 256))
+    n = docs.select(digest.alias("digest")).distinct().count()
+    words = F.array_distinct(F.array_remove(F.split(F.lower(body), SPACE_RUN), ""))
+    texts = docs.select(digest.alias("digest"), F.array_join(words, " ").alias("words")).dropDuplicates(["digest"])  # as text they take less disk than hashes
+    terms = texts.select(F.explode(F.split("words", " ")).alias("w")).filter("w <> ''").groupBy(F.xxhash64("w").alias("term")).count()
     return written(terms.filter((F.col("count") > low * n) & (F.col("count") <= high * n) & (F.col("count") > 1)).select("term"), "lexicon")
 
 

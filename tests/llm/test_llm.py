@@ -297,6 +297,15 @@ def test_fingerprints_know_texts_by_rare_terms(spark):
     assert sum(r["near_edited"] > 0 for r in rows) > 360
 
 
+def test_fingerprints_of_copies_that_are_a_third_of_the_rows(spark):
+    r = random.Random(5)
+    texts = [" ".join(f"v{r.randint(0, 1999)}" for _ in range(60)) for _ in range(100)]
+    rows = fingerprints.fingerprint_documents(docs(spark, texts + texts[:1] * 50), "doc_id", "text").collect()
+    copies = [x for x in rows if x["doc_id"] == 0 or x["doc_id"] >= 100]
+    assert len(copies) == 51 and len({x["fingerprint"] for x in copies}) == 1
+    assert all(x["near_edited"] > 0 for x in copies)
+
+
 def brute_tree(train, text, depth):
     """Context-tree weighting by its recursion over sets of symbols."""
     import math
