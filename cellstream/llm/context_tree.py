@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 from .langid import held_out
 from .storage import written
 
-DEPTH = 5
+DEPTH = 6
 _END = b"\n"
 _STEP = 1 << 21
 

@@ -380,6 +380,14 @@ def test_context_tree_equals_recursion(spark, monkeypatch):
     assert context_tree.score_texts(docs(spark, ["x"]).limit(0), "doc_id", "text").count() == 0
 
 
+def test_context_tree_has_six_bytes_of_context(spark):
+    texts = [prose(i, 12, ("abcdefg", "xbcdefh")) for i in range(10)]
+    got = {r["doc_id"]: r["score"] for r in context_tree.score_texts(docs(spark, texts), "doc_id", "text").collect()}
+    train = [t.encode() for i, t in enumerate(texts) if zlib.crc32(str(i).encode()) % 7 != 2]
+    for i, t in enumerate(texts):
+        assert got[i] == pytest.approx(brute_tree(train, t.encode(), 6), abs=1e-6)
+
+
 def test_licenses_and_inheritance(spark):
     apache = "Licensed under the Apache License, Version 2.0."
     rows = [
