@@ -1,8 +1,8 @@
 """License scans: TF-IDF cosine to license templates, and inheritance from the nearest directory.
 
 Segments are the lines of every text, and the whole text of those that have a candidate
-line.  Inverse document frequencies of the template terms are counted over all texts;
-any other term has the weight of a term seen in no text.  A term set too light to reach
+line.  Inverse document frequencies of all terms are counted over all texts; a template
+term in no text has the weight of one seen in none.  A term set too light to reach
 the threshold for any template is worked out first: lines that hold no other template
 term cannot pass and are left out inside the scan, without loss.
 
@@ -48,13 +48,26 @@ def template_table(templates: dict[str, list[str]]) -> list[tuple[str, Counter]]
     return [(name, Counter(_python_terms(t))) for name, texts in templates.items() for t in texts]
 
 
-def idf_of(docs: DataFrame, text: str, terms: set[str]) -> tuple[dict[str, float], float]:
-    """Smoothed inverse document frequencies of ``terms`` over all texts, and that of an unseen term."""
-    found = F.array_distinct(F.filter(F.split(F.lower(F.col(text)), r"[^a-z0-9.\-]+"), lambda w: F.rtrim(w, F.lit(".")).isin(*sorted(terms))))
-    n = docs.count()
-    rows = docs.select(F.explode(found).alias("w")).groupBy(F.rtrim(F.col("w"), F.lit(".")).alias("w")).count().collect()  # at most the template terms
-    seen = {r[0]: r[1] for r in rows}
-    return {t: math.log((1 + n) / (1 + seen.get(t, 0))) + 1 for t in terms}, math.log(1 + n) + 1
+def frequencies(docs: DataFrame, text: str) -> DataFrame:
+    """Written table (term, seen) of all terms: in how many texts each occurs."""
+    return written(docs.select(F.explode(F.array_distinct(_terms(F.col(text)))).alias("term")).groupBy("term").agg(F.count(F.lit(1)).alias("seen")), "frequencies")
+
+
+def idf_of(seen: DataFrame, n: int, terms: set[str]) -> dict[str, float]:
+    """Smoothed inverse document frequencies of ``terms`` among ``n`` texts."""
+    found = dict(seen.filter(F.col("term").isin(*sorted(terms))).collect())  # at most the template terms
+    return {t: math.log((1 + n) / (1 + found.get(t, 0))) + 1 for t in terms}
+
+
+def weighed(segments: DataFrame, seen: DataFrame, n: int) -> DataFrame:
+    """``segments`` (key, whole, segment) as rows (key, whole, terms, weights): the distinct terms of each and their TF-IDF weights."""
+    numbered = written(segments.withColumn("at", F.monotonically_increasing_id()), "segments")
+    counts = numbered.select("at", F.explode(_terms(F.col("segment"))).alias("term")).groupBy("at", "term").count()
+    # terms of over a thousandth of the texts are at most a thousand times the mean number of terms a text
+    common, rare = F.broadcast(seen.filter(F.col("seen") > n / 1000)), seen.filter(F.col("seen") <= n / 1000)
+    weights = counts.join(common, "term").unionByName(counts.join(rare, "term")).withColumn("w", F.col("count") * (F.log(F.lit(1.0 + n) / (1 + F.col("seen"))) + 1))
+    rows = weights.groupBy("at").agg(F.sort_array(F.collect_list(F.struct("term", "w"))).alias("terms"))
+    return numbered.drop("segment").join(rows, "at").select("key", "whole", F.transform("terms", lambda t: t["term"]).alias("terms"), F.transform("terms", lambda t: t["w"]).alias("weights"))
 
 
 def light_terms(table: list[tuple[str, Counter]], idf: dict[str, float], threshold: float) -> set[str]:
@@ -72,24 +85,23 @@ def light_terms(table: list[tuple[str, Counter]], idf: dict[str, float], thresho
     return light
 
 
-def match_segments(segments: DataFrame, table: list[tuple[str, Counter]], idf: dict[str, float], unseen: float, threshold: float) -> DataFrame:
-    """``segments`` (key, whole, segment) with the best template (license, score) of those that reach the threshold."""
+def match_segments(segments: DataFrame, table: list[tuple[str, Counter]], idf: dict[str, float], threshold: float) -> DataFrame:
+    """``segments`` (key, whole, terms, weights) with the best template (license, score) of those that reach the threshold."""
     weights = [(name, {t: n * idf[t] for t, n in tf.items()}) for name, tf in table]
     scaled = [(name, {t: w / math.sqrt(sum(x * x for x in v.values())) for t, w in v.items()}) for name, v in weights]
 
     def run(frames):
         for frame in frames:
             best = []
-            for segment in frame["segment"]:
-                tf = Counter(_python_terms(segment))
-                own = {t: n * idf.get(t, unseen) for t, n in tf.items()}
+            for terms, weights in zip(frame["terms"], frame["weights"], strict=True):
+                own = dict(zip(terms, weights, strict=True))
                 norm = math.sqrt(sum(x * x for x in own.values())) or 1.0
                 scores = [(sum(w * own.get(t, 0.0) for t, w in v.items()) / norm, name) for name, v in scaled]
                 best.append(max(scores, key=lambda s: (round(s[0], 12), s[1])) if scores else (0.0, None))
             out = pd.DataFrame({"key": frame["key"].array, "whole": frame["whole"].array, "license": [b[1] for b in best], "score": [b[0] for b in best]})
             yield out[out["score"] >= threshold]
 
-    return segments.select("key", "whole", "segment").mapInPandas(run, "key long, whole boolean, license string, score double")
+    return segments.mapInPandas(run, "key long, whole boolean, license string, score double")
 
 
 def scan_licenses(docs: DataFrame, key: str, text: str, path: Column, *, templates: dict[str, list[str]] | None = None, threshold: float = 0.6) -> DataFrame:
@@ -101,14 +113,15 @@ def scan_licenses(docs: DataFrame, key: str, text: str, path: Column, *, templat
     its own, nothing inherited without a path.  Keys should be unique.
     """
     table = template_table(TEMPLATES if templates is None else templates)
-    idf, unseen = idf_of(docs, text, {t for _, tf in table for t in tf})
+    n, seen = docs.count(), frequencies(docs, text)
+    idf = idf_of(seen, n, {t for _, tf in table for t in tf})
     strong = sorted(set(idf) - light_terms(table, idf, threshold))
     cue = r"(?i)(?<![a-z0-9])(?:" + "|".join(t.replace(".", r"\.") for t in strong) + r")(?![a-z0-9])"
     base = docs.select(F.col(key).cast("long").alias("key"), path.alias("path"), F.col(text).alias("body"))
     candidates = base.filter(F.col("body").rlike(cue)).select("key", "body")
     lines = candidates.select("key", F.explode(F.split("body", "\n")).alias("segment")).filter(F.col("segment").rlike(cue)).select("key", F.lit(False).alias("whole"), "segment")
     whole = candidates.select("key", F.lit(True).alias("whole"), F.col("body").alias("segment"))
-    hits = written(match_segments(lines.unionByName(whole), table, idf, unseen, threshold), "licenses")
+    hits = written(match_segments(weighed(lines.unionByName(whole), seen, n), table, idf, threshold), "licenses")
     order = F.struct("score", "license")
     own = hits.groupBy("key").agg(F.max(order).alias("o"), F.max("whole").alias("file")).select("key", F.col("o.license").alias("license"), F.col("o.score").alias("score"), F.col("file").alias("license_file"))
     files = base.select("key", "path").withColumn("dir", F.regexp_extract("path", r"^(.*)/[^/]*$", 1)).join(own, "key", "left")

@@ -400,6 +400,26 @@ def test_licenses_and_inheritance(spark):
     assert got[1]["inherited_from"] == "a/LICENSE" and got[4]["inherited_from"] == "a/src/deep/COPYING" and got[2]["inherited_from"] is None
 
 
+def test_licenses_weigh_all_terms_by_their_texts(spark):
+    import math
+    import re
+
+    line = "This is licensed under the Apache License, Version 2.0 as it was on that day"
+    filler = "this is as it was on that day and the rest"
+    texts = [line, *(f"{filler} word{i}" for i in range(60)), "Licensed under the Apache License, Version 2.0"]
+    rows = [(i, t, f"d{i}/a.txt") for i, t in enumerate(texts)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, path string")
+    got = {r["doc_id"]: r for r in licenses.scan_licenses(df, "doc_id", "text", F.col("path")).collect()}
+    terms = [re.findall(licenses._TERM, t.lower()) for t in texts]
+    seen = Counter(w for t in terms for w in set(t))
+    vector = lambda t: {w: k * (math.log((1 + len(texts)) / (1 + seen[w])) + 1) for w, k in Counter(t).items()}
+    norm = lambda v: math.sqrt(sum(x * x for x in v.values()))
+    a, b = vector(terms[0]), vector(terms[-1])
+    want = sum(x * b.get(w, 0) for w, x in a.items()) / norm(a) / norm(b)
+    assert want > 0.6 and got[0]["license"] == "Apache-2.0" and got[0]["license_file"]
+    assert got[0]["score"] == pytest.approx(want, abs=1e-9)
+
+
 def test_pipeline_stages(spark, tmp_path):
     import corpus_pipeline
 
