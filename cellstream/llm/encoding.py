@@ -14,14 +14,15 @@ from .bpe import SlotTable, rank_codec
 _PIECES: dict[str, tuple[SlotTable, list, list, list]] = {}
 
 
-def batches(texts: list[str], chars: int) -> Iterator[tuple[int, int]]:
-    """Cuts a list of texts into runs of about ``chars`` characters; a longer text is a run of its own."""
+def batches(texts: list[str], chars: int, each: int = 0) -> Iterator[tuple[int, int]]:
+    """Cuts a list of texts into runs of about ``chars`` characters, where every text counts ``each`` more; a longer text is a run of its own."""
     begin = held = 0
     for k, text in enumerate(texts):
-        if held and held + len(text) > chars:
+        cost = len(text) + each
+        if held and held + cost > chars:
             yield begin, k
             begin, held = k, 0
-        held += len(text)
+        held += cost
     if begin < len(texts):
         yield begin, len(texts)
 

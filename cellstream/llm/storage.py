@@ -2,7 +2,8 @@
 
 Lineage is cut by writing Parquet below ``spark.checkpoint.dir`` and reading it
 again: the files outlive any executor, are compressed and columnar, and a task that
-is run again reads the same rows.
+is run again reads the same rows.  Tables of one application lie in one folder, which
+can be removed when it has ended; tables that only led to others are removed at once.
 """
 
 from __future__ import annotations
@@ -14,12 +15,14 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The shared checkpoint folder; a local one is set only where none is named."""
+    """The shared checkpoint folder; a local one is set only where none is named and the master is local."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not named:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="cellstream-"))
         named = spark.sparkContext.getCheckpointDir()
-    return named.rstrip("/")
+    return f"{named.rstrip('/')}/{spark.sparkContext.applicationId}"
 
 
 def written(df: DataFrame, label: str) -> DataFrame:
@@ -30,6 +33,15 @@ def written(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def forget(*tables: DataFrame) -> None:
+    """Remove the files of tables from ``written`` that nothing reads any more."""
+    for t in tables:
+        spark = t.sparkSession
+        for folder in {f.rsplit("/", 1)[0] for f in t.inputFiles()}:
+            path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """A table of the driver contract."""
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
