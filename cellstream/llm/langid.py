@@ -19,14 +19,17 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .bpe import SlotTable
 from .encoding import batches
+from .storage import written
 
 _WORD = re.compile(r"[^\W\d_]+").findall
 _BITS = 17
+#: Labels that a field can have.
+_LABELS = 10_000
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -84,13 +87,49 @@ class Chain:
         return out
 
 
-def forward_backward(scores: np.ndarray, lengths: np.ndarray, transitions: np.ndarray, pairs: bool = False):
-    """Label probabilities [sequence, place, label] of padded sequences; with ``pairs`` also expected transition counts."""
+def _factors(scores: np.ndarray, transitions: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Factors of the labels of each place, and of moves between labels."""
+    return np.exp(scores - scores.max(axis=2, keepdims=True)).astype(np.float64), np.exp(transitions - transitions.max()).astype(np.float64)
+
+
+def stretch_messages(scores: np.ndarray, lengths: np.ndarray, transitions: np.ndarray, owners: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """What the rest of its chain tells each stretch: label factors before its first place, and after its last.
+
+    Stretches of one chain follow each other and have the same number in ``owners``.  Each
+    stretch is reduced to the matrix that carries a message through it, all stretches at
+    once; the messages then pass along the chains.
+    """
+    n, steps, k = scores.shape
+    emit, move = _factors(scores, transitions)
+    through = np.zeros((n, k, k))
+    through[:, np.arange(k), np.arange(k)] = emit[:, 0]
+    for t in range(1, steps):
+        on = lengths > t
+        some = (through[on] @ move) * emit[on, None, t]
+        through[on] = some / some.sum((1, 2), keepdims=True)
+    start, end = np.full((n, k), 1 / k), np.ones((n, k))
+    for s in range(1, n):
+        if owners[s] == owners[s - 1]:
+            now = start[s - 1] @ through[s - 1] @ move
+            start[s] = now / now.sum()
+    for s in range(n - 1, 0, -1):
+        if owners[s] == owners[s - 1]:
+            back = move @ (through[s] @ end[s])
+            end[s - 1] = back / back.sum()
+    return start, end
+
+
+def forward_backward(scores: np.ndarray, lengths: np.ndarray, transitions: np.ndarray, pairs: bool = False, ends: tuple[np.ndarray, np.ndarray] | None = None):
+    """Label probabilities [sequence, place, label] of padded sequences; with ``pairs`` also expected transition counts.
+
+    ``ends`` are factors before the first and after the last place, where a sequence is a
+    stretch of a longer chain.
+    """
     n, steps, k = scores.shape
-    move = np.exp(transitions - transitions.max()).astype(np.float64)
-    emit = np.exp(scores - scores.max(axis=2, keepdims=True)).astype(np.float64)
+    emit, move = _factors(scores, transitions)
+    before, after = (np.full((n, k), 1 / k), np.ones((n, k))) if ends is None else ends
     ahead = np.zeros((steps, n, k))
-    now = emit[:, 0] / k
+    now = emit[:, 0] * before
     now /= now.sum(1, keepdims=True)
     ahead[0] = now
     for t in range(1, steps):
@@ -101,7 +140,7 @@ def forward_backward(scores: np.ndarray, lengths: np.ndarray, transitions: np.nd
     out = np.zeros((n, steps, k), np.float32)
     counts = np.zeros((k, k))
     for t in range(steps - 1, -1, -1):
-        back = np.where((lengths > t + 1)[:, None], back, 1.0)
+        back = np.where((lengths > t + 1)[:, None], back, after)
         joint = ahead[t] * back
         joint /= joint.sum(1, keepdims=True)
         joint[lengths <= t] = 0
@@ -172,76 +211,117 @@ def train(samples: list[tuple[str, str]], *, window: int = 24, rounds: int = 40,
 
 
 def labelled_sample(docs: DataFrame, key: str, text: str, label: str, per_label: int) -> list[tuple[str, str]]:
-    """At most ``per_label`` (text, label) pairs of every label, by the least hashes of the key.
+    """At most ``per_label`` (text, label) pairs of every label, by the least hashes of key and text.
 
     Labels are counted first; each row is then kept by a hash threshold that leaves about
-    twice the rows wanted, so that no label's rows are gathered before they are few.
+    twice the rows wanted, equal rows count once, and the least hashes of every label are
+    taken on the executors.  More than ``_LABELS`` labels raise ValueError: a field has
+    weights for each.
     """
-    rows = docs.select(F.col(key).alias("key"), F.col(text).alias("text"), F.col(label).alias("label")).filter("text is not null and label is not null")
-    counts = rows.groupBy("label").count()
-    share = F.pmod(F.xxhash64(F.col("key")), F.lit(1 << 30)) / float(1 << 30)
-    near = rows.join(F.broadcast(counts), "label").withColumn("at", share).filter(F.col("at") * F.col("count") < 2 * per_label + 8)
-    out: dict[str, list] = {}
-    for r in sorted(near.select("at", "key", "text", "label").collect(), key=lambda r: (r["at"], str(r["key"]), r["text"])):
-        own = out.setdefault(r["label"], [])
-        if len(own) < per_label:
-            own.append((r["text"], r["label"]))
-    return [pair for label in sorted(out) for pair in out[label]]
-
-
-_MODELS: dict[int, tuple[Chain, SlotTable, np.ndarray]] = {}
+    rows = docs.filter(F.col(text).isNotNull() & F.col(label).isNotNull()).select(F.xxhash64(F.col(key), F.col(text)).alias("hash"), F.col(text).alias("text"), F.col(label).alias("label"))
+    counts = written(rows.groupBy("label").count(), "labels")
+    if counts.count() > _LABELS:
+        raise ValueError(f"{label} has more than {_LABELS} values")
+    share = F.pmod("hash", F.lit(1 << 30)) / float(1 << 30)
+    near = rows.join(F.broadcast(counts), "label").filter(share * F.col("count") < 2 * per_label + 8).withColumn("at", F.pmod("hash", F.lit(1 << 30)))
+    place = F.row_number().over(Window.partitionBy("label").orderBy("at", "hash"))
+    chosen = near.dropDuplicates(["label", "hash"]).withColumn("place", place).filter(F.col("place") <= per_label)
+    return [(r["text"], r["label"]) for r in sorted(chosen.select("label", "at", "hash", "text").collect(), key=lambda r: (r["label"], r["at"], r["hash"]))]
+
+
+class Labeller:
+    """Labels whole texts; a text longer than a stretch is one chain, whose stretches pass messages to each other."""
+
+    def __init__(self, field: Chain, keep: int, stretch: int, batch_chars: int):
+        self.field, self.table, self.known = field, SlotTable(keep), np.zeros((0, len(field.labels)), np.float32)
+        self.stretch, self.batch_chars = stretch, batch_chars
+
+    def __call__(self, texts: list[str], unknown: str, with_words: bool = False) -> list[tuple]:
+        rows: list[tuple] = []
+        for lo, hi in batches(texts, self.batch_chars):
+            rows += self._batch(texts[lo:hi], unknown, with_words)
+        return rows
+
+    def _batch(self, texts: list[str], unknown: str, with_words: bool) -> list[tuple]:
+        field, slots, stretch, k = self.field, self.table.slots, self.stretch, len(self.field.labels)
+        marked = [np.fromiter(map(slots.__getitem__, words_in(t)), np.int64) for t in texts]
+        if len(slots) > len(self.known):
+            self.known = np.concatenate((self.known, field.emissions(list(slots)[len(self.known) :])))
+        cuts = [(i, a) for i, m in enumerate(marked) for a in range(0, len(m), stretch)]
+        sizes = np.array([min(stretch, len(marked[i]) - a) for i, a in cuts], np.int64)
+        owner = np.array([i for i, _ in cuts], np.int64)
+        totals = np.zeros((len(texts), k))
+        per_word = [np.zeros(len(m), np.int64) for m in marked] if with_words else None
+
+        def scores(some: np.ndarray) -> np.ndarray:
+            own = np.zeros((len(some), int(sizes[some].max())), np.int64)
+            for j, c in enumerate(some):
+                i, a = cuts[c]
+                own[j, : sizes[c]] = marked[i][a : a + sizes[c]]
+            return self.known[own]
+
+        start, end = np.full((len(cuts), k), 1 / max(k, 1)), np.ones((len(cuts), k))
+        for some in self._chains(owner):
+            start[some], end[some] = stretch_messages(scores(some), sizes[some], field.transitions, owner[some])
+        order = np.argsort(-sizes, kind="stable") if k else np.zeros(0, np.int64)
+        for at in range(0, len(order), 2048):
+            some = order[at : at + 2048]
+            probs = forward_backward(scores(some), sizes[some], field.transitions, ends=(start[some], end[some]))
+            np.add.at(totals, owner[some], probs.sum(1))
+            if per_word is not None:
+                for j, c in enumerate(some):
+                    i, a = cuts[c]
+                    per_word[i][a : a + sizes[c]] = probs[j, : sizes[c]].argmax(1)
+        rows = []
+        for i, m in enumerate(marked):
+            n = len(m)
+            best = int(totals[i].argmax()) if n and k else -1
+            row = (field.labels[best], min(1.0, float(totals[i, best]) / n)) if best >= 0 else (unknown, 0.0)
+            rows.append(row + ((words_in(texts[i]), [field.labels[x] for x in per_word[i]] if best >= 0 else [unknown] * n) if with_words else ()))
+        self.table.trim()
+        self.known = self.known[: self.table.keep]
+        return rows
+
+    def _chains(self, owner: np.ndarray) -> Iterator[np.ndarray]:
+        """Runs of stretches that hold chains of two or more as wholes, about 2048 stretches at once."""
+        if not len(self.field.labels):
+            return
+        held: list[np.ndarray] = []
+        for own in np.split(np.arange(len(owner)), np.flatnonzero(np.diff(owner)) + 1):
+            if len(own) > 1:
+                held.append(own)
+                if sum(map(len, held)) >= 2048:
+                    yield np.concatenate(held)
+                    held = []
+        if held:
+            yield np.concatenate(held)
+
+
+_LABELLERS: dict[int, Labeller] = {}
+
+
+def _labeller(field: Chain, keep: int, stretch: int, batch_chars: int) -> Labeller:
+    """The labeller of this worker, which knows the words of earlier batches."""
+    if id(field) not in _LABELLERS:
+        _LABELLERS.clear()
+        _LABELLERS[id(field)] = Labeller(field, keep, stretch, batch_chars)
+    return _LABELLERS[id(field)]
 
 
 def label_texts(docs: DataFrame, key: str, text: str, chain: Chain, *, keep: int = 150_000, stretch: int = 256, batch_chars: int = 4_000_000, with_words: bool = False, unknown: str = "und") -> DataFrame:
     """Rows (key, lang_pred, score) for every row, and with ``with_words`` (words, word_langs).
 
-    Whole texts are labelled, in stretches of ``stretch`` words that are chains of their
-    own.  Null text and text without a letter give ``unknown`` with score 0.
+    Whole texts are labelled, each as one chain; ``stretch`` says how many words are worked
+    through at once and changes no result.  Null text and text without a letter give
+    ``unknown`` with score 0.
     """
     schema = "key long, lang_pred string, score double" + ", words array<string>, word_langs array<string>" * with_words
     shared = docs.sparkSession.sparkContext.broadcast(chain)  # bounded by the feature buckets and the lexicon size
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        field: Chain = shared.value
-        if id(field) not in _MODELS:
-            _MODELS.clear()
-            _MODELS[id(field)] = field, SlotTable(keep), np.zeros((0, len(field.labels)), np.float32)
-        _, table, known = _MODELS[id(field)]
-        slots, k = table.slots, len(field.labels)
+        label = _labeller(shared.value, keep, stretch, batch_chars)
         for frame in frames:
-            texts, rows = frame["body"].tolist(), []
-            for lo, hi in batches(texts, batch_chars):
-                marked = [np.fromiter(map(slots.__getitem__, words_in(t)), np.int64) for t in texts[lo:hi]]
-                if len(slots) > len(known):
-                    known = np.concatenate((known, field.emissions(list(slots)[len(known) :])))
-                cuts = [(i, a) for i, m in enumerate(marked) for a in range(0, len(m), stretch)]
-                sizes = np.array([min(stretch, len(marked[i]) - a) for i, a in cuts], np.int64)
-                totals = np.zeros((hi - lo, k))
-                per_word = [np.zeros(len(m), np.int64) for m in marked] if with_words else None
-                order = np.argsort(-sizes, kind="stable")
-                for at in range(0, len(order), 2048):
-                    some = order[at : at + 2048]
-                    own = np.zeros((len(some), int(sizes[some[0]])), np.int64)
-                    for j, c in enumerate(some):
-                        i, a = cuts[c]
-                        own[j, : sizes[c]] = marked[i][a : a + sizes[c]]
-                    probs = forward_backward(known[own], sizes[some], field.transitions)
-                    np.add.at(totals, [cuts[c][0] for c in some], probs.sum(1))
-                    if per_word is not None:
-                        for j, c in enumerate(some):
-                            i, a = cuts[c]
-                            per_word[i][a : a + sizes[c]] = probs[j, : sizes[c]].argmax(1)
-                for i in range(hi - lo):
-                    n = len(marked[i])
-                    best = int(totals[i].argmax()) if n and k else -1
-                    row = (field.labels[best], min(1.0, float(totals[i, best]) / n)) if best >= 0 else (unknown, 0.0)
-                    if with_words:
-                        row += (words_in(texts[lo + i]), [field.labels[x] for x in per_word[i]])
-                    rows.append(row)
-                table.trim()
-                known = known[: table.keep]
-            _MODELS[id(field)] = field, table, known
-            out = pd.DataFrame(rows, columns=["lang_pred", "score", *["words", "word_langs"] * with_words])
+            out = pd.DataFrame(label(frame["body"].tolist(), unknown, with_words), columns=["lang_pred", "score", *["words", "word_langs"] * with_words])
             out.insert(0, "key", frame["key"].array)
             yield out
 
@@ -249,6 +329,24 @@ def label_texts(docs: DataFrame, key: str, text: str, chain: Chain, *, keep: int
     return small.mapInPandas(run, schema).withColumnRenamed("key", key)
 
 
+def keep_texts(docs: DataFrame, text: str, chain: Chain, least_score: float, *, keep: int = 150_000, stretch: int = 256, batch_chars: int = 4_000_000, unknown: str = "und") -> DataFrame:
+    """The rows of ``docs``, all columns as they are, whose text has a language with at least ``least_score``; one pass, no join."""
+    shared = docs.sparkSession.sparkContext.broadcast(chain)
+    names = [f"c{i}" for i in range(len(docs.columns))]
+    at = docs.columns.index(text)
+
+    def run(parts):
+        import pyarrow as pa
+
+        label = _labeller(shared.value, keep, stretch, batch_chars)
+        for part in parts:
+            got = label([t or "" for t in part.column(at).to_pylist()], unknown)
+            yield part.filter(pa.array([lang != unknown and score >= least_score for lang, score in got], pa.bool_()))
+
+    plain = docs.toDF(*names)
+    return plain.mapInArrow(run, plain.schema).toDF(*docs.columns)
+
+
 def held_out(key: Column, divisor: int, remainder: int = 2) -> Column:
     """Whether the checksum of the key's decimal text leaves this remainder; a null key is not held out."""
     return F.coalesce(F.pmod(F.crc32(key.cast("string").cast("binary")), F.lit(divisor)) == remainder, F.lit(False))
