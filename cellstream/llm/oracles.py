@@ -37,7 +37,7 @@ def _js(p: str, q: str) -> str:
 _CLASS_TERMS = " + ".join(_js(f"(f.{c}::double / f.classes)", f"(r.{c}::double / r.classes)") for c in CLASSES)
 _ALL = " + ".join(CLASSES)
 
-QUALITY = f"""with t as (select doc_id, coalesce(lang, '') as lang, coalesce(text, '') as text from documents),
+QUALITY = f"""with t as (select doc_id, coalesce('=' || lang, 'null') as lang, coalesce(text, '') as text from documents),
 w as (select *, list_filter(regexp_split_to_array(text, '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') as words, list_filter(string_split(text, chr(10)), lambda x: regexp_matches(x, '[^\\x20\\x09-\\x0D]')) as lines from t),
 b as (select doc_id, lang, text, words, len(words) as n_words, length(array_to_string(words, '')) as word_chars, length(text) - length(regexp_replace(text, '[{SYMBOLS}]', '', 'g')) as n_symbols,
 len(lines) - len(list_distinct(lines)) as n_dup_lines, length(text) as n_chars, strlen(text) - length(text) as wide,

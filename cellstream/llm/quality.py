@@ -68,15 +68,17 @@ def _removed(text: Column, pattern: str) -> Column:
     return F.length(text) - F.length(F.regexp_replace(text, pattern, ""))
 
 
-def text_features(docs: DataFrame, key: str, text: str, lang: str) -> DataFrame:
+def text_features(docs: DataFrame, key: str, text: str, lang: str, carry: bool = False) -> DataFrame:
     """One row a row of ``docs``: key, lang, the base counts, a count for each class, common words with counts.
 
-    Null text has no words; null lang stays null.
+    Null text has no words; null lang stays null.  With ``carry`` the row itself goes along as ``row``.
     """
     body = F.coalesce(F.col(text), F.lit(""))
-    base = docs.select(F.col(key).alias("key"), F.col(lang).alias("lang"), body.alias("body"))
+    row = [F.struct(*[F.col(c) for c in docs.columns]).alias("row")] * carry
+    base = docs.select(F.col(key).alias("key"), F.col(lang).alias("lang"), body.alias("body"), *row)
+    also = ["row"] * carry
     # a one-element explode keeps the words from being worked out again where they are used
-    split = base.select("key", "lang", F.explode(F.array(F.struct("body", words_of(F.col("body")).alias("words")))).alias("t")).select("key", "lang", "t.body", "t.words")
+    split = base.select("key", "lang", *also, F.explode(F.array(F.struct("body", words_of(F.col("body")).alias("words")))).alias("t")).select("key", "lang", *also, "t.body", "t.words")
     plain = F.col("body")
     for c in SYMBOLS:
         plain = F.replace(plain, F.lit(c), F.lit(""))
@@ -85,7 +87,7 @@ def text_features(docs: DataFrame, key: str, text: str, lang: str) -> DataFrame:
     counted = let(F.transform(hits, lambda w: F.lower(w)), lambda h: F.transform(F.array_distinct(h), lambda w: F.struct(w.alias("word"), (F.size(h) - F.size(F.array_remove(h, w))).alias("n"))))
     wide = (F.octet_length("body") - F.length("body")).cast("long")
     out = split.select(
-        "key", "lang",
+        "key", "lang", *also,
         F.size("words").cast("long").alias("n_words"),
         F.length(F.array_join("words", "")).cast("long").alias("word_chars"),
         (F.octet_length("body") - F.octet_length(plain)).cast("long").alias("n_symbols"),
@@ -116,12 +118,12 @@ def _distance(twice: Column) -> Column:
 def divergence(features: DataFrame, most_languages: int = 10_000) -> DataFrame:
     """``features`` with class_distance and word_distance to the references of the language.
 
-    The references are sums over all rows of the language (null is one of its own), one
-    row a language; up to ``most_languages`` of them, which is checked, are broadcast,
-    more are joined by a shuffle.  A histogram without
-    entries has distance null.
+    The references are sums over all rows of the language (null is one of its own, apart
+    from the empty string), one row a language; up to ``most_languages`` of them, which is
+    checked, are broadcast, more are joined by a shuffle.  A histogram without entries has
+    distance null.
     """
-    group = F.coalesce("lang", F.lit(""))
+    group = F.coalesce(F.concat(F.lit("="), "lang"), F.lit("null"))
     mark = features.withColumns({"_lang": group, "_classes": sum((F.col(c) for c in CLASSES[1:]), F.col(CLASSES[0])), "_hits": F.aggregate("common", F.lit(0).cast("long"), lambda a, x: a + x["n"])})
     classes = mark.groupBy("_lang").agg(F.sum("_classes").alias("_all"), *[F.sum(c).alias(f"_ref_{c}") for c in CLASSES])
     sums = mark.select("_lang", F.explode("common").alias("c")).groupBy("_lang", "c.word").agg(F.sum("c.n").alias("n"))
@@ -138,15 +140,16 @@ def divergence(features: DataFrame, most_languages: int = 10_000) -> DataFrame:
     return out.select(*features.columns, F.col("_hits").alias("n_common"), "class_distance", "word_distance")
 
 
-def judge_quality(docs: DataFrame, key: str, text: str, lang: str, *, min_words: int = 10, max_repeat_percent: int = 20, guard_words: int = 50, guard_common: int = 30, max_class_distance: float = 0.25, max_word_distance: float = 0.75) -> DataFrame:
+def judge_quality(docs: DataFrame, key: str, text: str, lang: str, *, min_words: int = 10, max_repeat_percent: int = 20, guard_words: int = 50, guard_common: int = 30, max_class_distance: float = 0.25, max_word_distance: float = 0.75, carry: bool = False) -> DataFrame:
     """Rows (key, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, distances, base_failed, kept).
 
     base_failed: fewer than ``min_words`` words, or more than ``max_repeat_percent`` of
     them in repeated five-word windows.  kept: not base_failed, and neither distance over
     its limit; the class histogram counts from ``guard_words`` words on, the word
-    histogram from ``guard_common`` common words on.  Every row of ``docs`` gives one row.
+    histogram from ``guard_common`` common words on.  Every row of ``docs`` gives one row;
+    with ``carry`` the row itself goes along as ``row``, so that nothing is joined back.
     """
-    far = divergence(written(text_features(docs, key, text, lang), "features"))
+    far = divergence(written(text_features(docs, key, text, lang, carry), "features"))
     failed = (F.col("n_words") < min_words) | (100 * F.col("n_repeat_words") > max_repeat_percent * F.col("n_words"))
     odd = ((F.col("n_words") >= guard_words) & (F.coalesce("class_distance", F.lit(0.0)) > max_class_distance)) | ((F.col("n_common") >= guard_common) & (F.coalesce("word_distance", F.lit(0.0)) > max_word_distance))
-    return far.select(F.col("key").alias(key), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_common", "class_distance", "word_distance", failed.alias("base_failed"), (~failed & ~odd).alias("kept"))
+    return far.select(F.col("key").alias(key), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_common", "class_distance", "word_distance", failed.alias("base_failed"), (~failed & ~odd).alias("kept"), *["row"] * carry)
