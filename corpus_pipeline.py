@@ -8,6 +8,7 @@ from __future__ import annotations
 
 from cellstream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from cellstream.llm import langid, neardup, packing, quality
 from cellstream.llm.storage import table, written
@@ -17,28 +18,33 @@ from cellstream.shipping import ship
 LEAST_SCORE = 0.5
 
 
-def _only(docs: DataFrame, kept: DataFrame) -> DataFrame:
-    """Rows of ``docs`` whose id is in ``kept``, columns as they were."""
-    return docs.join(kept.select("doc_id"), "doc_id", "left_semi").select(*docs.columns)
+def _named(docs: DataFrame) -> tuple[DataFrame, str]:
+    """``docs`` with a column that names every row: doc_id where it does, else a number of its own in a written copy."""
+    rows, named, ids = docs.agg(F.count(F.lit(1)), F.count("doc_id"), F.countDistinct("doc_id")).first()
+    if rows == named == ids:
+        return docs, "doc_id"
+    name = "_row" + "_" * max(map(len, docs.columns))
+    return written(docs.withColumn(name, F.monotonically_increasing_id()), "rows"), name
 
 
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops texts without a letter and texts of no language the labels know."""
+    """Drops texts without a letter and texts of no language the labels know; one pass over the rows."""
     ship(spark)
-    judged = langid.label_texts(docs, "doc_id", "text", langid.fit(docs, "doc_id", "text", "lang"))
-    return _only(docs, judged.filter(f"lang_pred <> 'und' and score >= {LEAST_SCORE}"))
+    return langid.keep_texts(docs, "text", langid.fit(docs, "doc_id", "text", "lang"), LEAST_SCORE)
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops texts that the quality rules do not keep."""
+    """Drops texts that the quality rules do not keep; the rows go through the rules with their counts."""
     ship(spark)
-    return _only(docs, quality.judge_quality(docs, "doc_id", "text", "lang").filter("kept"))
+    return quality.judge_quality(docs, "doc_id", "text", "lang", carry=True).filter("kept").select("row.*")
 
 
 def neardup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document with the least id of every class of near copies."""
+    """Keeps one row of every class of near copies, that with the least id where ids are unique."""
     ship(spark)
-    return _only(docs, neardup.near_duplicates(docs, "doc_id", "text", similarity=0.8).filter("keep"))
+    rows, name = _named(docs)
+    kept = neardup.near_duplicates(rows, name, "text", similarity=0.8).filter("keep").select(name)
+    return rows.join(kept, name, "left_semi").select(*docs.columns)
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
