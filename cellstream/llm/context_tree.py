@@ -8,16 +8,21 @@ context-tree weighting gives them after the training texts; a context that train
 saw hands down the mixture above it.
 
 What is gathered from the corpus grows with it and stays distributed: counts of byte
-strings of length ``DEPTH`` + 1 and of words.  Contexts with the same two last bytes form
-one group of bounded size; only the two top levels of the tree, of bounded size too, go
-through the driver.  Documents are dealt into blocks by a hash, and each block is given
-the scores of just the strings and words it holds, so nothing that grows is broadcast.
+strings of length ``DEPTH`` + 1 and of words, packed by block of texts and by the two
+bytes before the last.  A group of strings that is too large for a task is split by one
+byte of context more, as often as needed; the driver combines only the nodes above the
+splits, 255 for each split context.  Each block is given the scores of just the strings
+and words it holds, so nothing that grows is broadcast.
+
+A string's score depends on the bytes before it only, so a word after the same ``DEPTH``
+bytes always scores the same: texts are counted and scored by distinct pairs of such a
+state and a word.
 """
 
 from __future__ import annotations
 
-from collections import Counter
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pandas as pd
@@ -29,25 +34,56 @@ from pyspark.sql import functions as F
 from .langid import held_out
 from .storage import written
 
-DEPTH = 6
+DEPTH = 7
 _END = b"\n"
 _STEP = 1 << 21
 
 
-def _grams(words: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:
-    """The strings of DEPTH + 1 bytes that end at each coded byte, as integers, and the count of coded bytes a text."""
-    pad = _END * DEPTH
-    parts = [pad + b" ".join(w) + (b" " if w else b"") + _END for w in words]
-    sizes = np.array([len(p) - DEPTH for p in parts], np.int64)
-    raw = np.frombuffer(b"".join(parts), np.uint8)
-    gram = np.zeros(len(raw) - DEPTH, np.int64)
-    for k in range(DEPTH + 1):
-        gram = gram << 8 | raw[k : len(raw) - DEPTH + k]
-    keep = np.ones(len(raw), bool)
-    begins = np.concatenate(([0], np.cumsum(sizes + DEPTH)[:-1]))
-    for k in range(DEPTH):
-        keep[begins + k] = False
-    return gram[keep[DEPTH:]], sizes
+class _Pairs:
+    """Texts as distinct pairs of a state (the ``DEPTH`` bytes before) and a token; the end of a text is a token too."""
+
+    def __init__(self, texts: list[list[bytes]]):
+        n = np.fromiter(map(len, texts), np.int64, len(texts))
+        slots = {b: i for i, b in enumerate(dict.fromkeys(chain.from_iterable(texts)))}
+        self.words, self.sizes = list(slots), n + 1
+        at = np.fromiter(map(slots.__getitem__, chain.from_iterable(texts)), np.int64, int(n.sum()))
+        begin, end = len(slots), len(slots) + 1
+        raw = [w + b" " for w in self.words] + [_END * DEPTH, _END]
+        lengths = np.fromiter(map(len, raw), np.int64, len(raw))
+        own = np.array([int.from_bytes(w[-DEPTH:], "big") for w in raw], np.uint64)
+        stops = np.cumsum(n)
+        flow = np.insert(at, np.stack((stops - n, stops), 1).ravel(), np.tile([begin, end], len(n)))  # a text's end comes before the next one's begin
+        place = np.flatnonzero(flow != begin)
+        before = place - 1
+        state, filled = own[flow[before]], np.minimum(lengths[flow[before]], DEPTH)
+        while len(low := np.flatnonzero(filled < DEPTH)):
+            before[low] -= 1
+            more = flow[before[low]]
+            state[low] |= own[more] << (8 * filled[low]).astype(np.uint64)
+            filled[low] = np.minimum(filled[low] + lengths[more], DEPTH)
+        state &= np.uint64((1 << 8 * DEPTH) - 1)
+        self.tokens = flow[place]
+        code, states = pd.factorize(state)
+        self.codes, pairs = pd.factorize(code * len(raw) + self.tokens)
+        state, token = states[pairs // len(raw)], pairs % len(raw)
+        self.lengths = lengths[token]
+        self.grams = self._expand(state, token, raw, lengths)
+
+    def _expand(self, state: np.ndarray, token: np.ndarray, raw: list[bytes], lengths: np.ndarray) -> np.ndarray:
+        """The strings of all pairs end to end."""
+        wide = self.lengths + DEPTH
+        begins = np.cumsum(wide) - wide
+        stream = np.zeros(int(wide.sum()), np.uint64)
+        for k in range(DEPTH):
+            stream[begins + k] = state >> np.uint64(8 * (DEPTH - 1 - k)) & np.uint64(255)
+        bodies, offsets = np.frombuffer(b"".join(raw), np.uint8), np.cumsum(lengths) - lengths
+        step = np.arange(int(self.lengths.sum())) - np.repeat(np.cumsum(self.lengths) - self.lengths, self.lengths)
+        to = np.repeat(begins + DEPTH, self.lengths) + step
+        stream[to] = bodies[np.repeat(offsets[token], self.lengths) + step]
+        gram = np.zeros(len(to), np.uint64)
+        for k in range(DEPTH, -1, -1):
+            gram = gram << np.uint64(8) | stream[to - k]
+        return gram
 
 
 def _tokens(text: bytes) -> list[bytes]:
@@ -70,43 +106,69 @@ def _hashes(words: list[bytes]) -> np.ndarray:
     return np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words)).view(np.int64)
 
 
+def _pack(x: np.ndarray) -> bytes:
+    """Numbers by byte planes, which compress well for sorted or small ones."""
+    return np.ascontiguousarray(x.view(np.uint8).reshape(len(x), -1).T).tobytes()
+
+
+def _unpack(raw: bytes, kind) -> np.ndarray:
+    wide = np.dtype(kind).itemsize
+    return np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(wide, -1).T).view(kind).ravel()
+
+
+def _context(items: np.ndarray, depth: int) -> np.ndarray:
+    """The ``depth`` bytes before the last."""
+    return (items >> np.uint64(8) & np.uint64((1 << 8 * depth) - 1)).astype(np.int64)
+
+
+def _packed(items: np.ndarray, seen: np.ndarray, prefix: np.ndarray) -> list[tuple[int, int, bytes, bytes]]:
+    """Rows (prefix, n, items, seen) of sorted items, one for each prefix."""
+    order = np.lexsort((items, prefix))
+    items, seen, prefix = items[order], seen[order].astype(np.int64), prefix[order]
+    cuts = np.concatenate(([0], np.flatnonzero(prefix[1:] != prefix[:-1]) + 1, [len(prefix)])) if len(prefix) else np.zeros(1, np.int64)
+    return [(int(prefix[lo]), int(hi - lo), _pack(items[lo:hi]), _pack(seen[lo:hi])) for lo, hi in zip(cuts, cuts[1:], strict=False)]
+
+
 class _Tally:
     """Strings and words of one block so far, with the counts of training texts."""
 
     def __init__(self):
-        self.items, self.seen, self.words = [], [], (Counter(), Counter())
-
-    def add(self, texts: list[bytes], out: bool) -> None:
-        tokens = [_tokens(t) for t in texts]
-        for t in tokens:
-            self.words[out].update(t)
-        got, n = np.unique(_grams(tokens)[0], return_counts=True)
-        self.items.append(got)
-        self.seen.append(np.zeros(len(got), np.int64) if out else n)
-        if len(self.items) > 8:
-            self.merge()
-
-    def merge(self) -> None:
-        items, back = np.unique(np.concatenate(self.items), return_inverse=True)
-        self.seen = [np.bincount(back, weights=np.concatenate(self.seen), minlength=len(items)).astype(np.int64)]
-        self.items = [items]
+        self.parts: tuple[list, list] = ([], [])
+
+    def add(self, texts: list[bytes], out: np.ndarray) -> None:
+        pairs = _Pairs([_tokens(t) for t in texts])
+        weight = np.repeat((~out).astype(float), pairs.sizes)
+        times = np.bincount(pairs.codes, weights=weight, minlength=len(pairs.lengths))
+        by_word = np.bincount(pairs.tokens, weights=weight, minlength=len(pairs.words))[: len(pairs.words)]
+        for kind, (items, n) in enumerate(((pairs.grams, np.repeat(times, pairs.lengths)), (_hashes(pairs.words).view(np.uint64), by_word))):
+            self.parts[kind].append(_summed(items, n))
+            if len(self.parts[kind]) > 8:
+                self.parts[kind][:] = [self.merged(kind)]
+
+    def merged(self, kind: int) -> tuple[np.ndarray, np.ndarray]:
+        return _summed(*(np.concatenate(x) for x in zip(*self.parts[kind], strict=True)))
 
     def rows(self, block: int) -> pd.DataFrame:
-        self.merge()
-        words, others = self.words
-        for w in others:
-            words.setdefault(w, 0)
-        names = list(words)
-        kind = np.repeat(np.array([0, 1], np.int8), [len(self.items[0]), len(names)])
-        item = np.concatenate((self.items[0], _hashes(names)))
-        seen = np.concatenate((self.seen[0], np.fromiter(map(words.__getitem__, names), np.int64, len(names))))
-        return pd.DataFrame({"block": block, "kind": kind, "item": item, "seen": seen})
+        (items, seen), (words, times) = self.merged(0), self.merged(1)
+        out = [(0, *r) for r in _packed(items, seen, _context(items, 2))] + [(1, *r) for r in _packed(words, times, (words & np.uint64(255)).astype(np.int64))]
+        made = pd.DataFrame(out, columns=["kind", "prefix", "n", "items", "seen"])
+        made.insert(0, "block", block)
+        return made
+
+
+def _summed(items: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    unique, back = np.unique(items, return_inverse=True)
+    return unique, np.bincount(back, weights=n, minlength=len(unique))
+
+
+_ROWS = "block long, kind byte, prefix long, n long, items binary, seen binary"
 
 
 def block_counts(docs: DataFrame) -> DataFrame:
-    """Rows (block, kind, item, seen): strings (kind 0) and words (kind 1, by 64-bit hash) of every block, and how often training texts hold them.
+    """Rows (block, kind, prefix, n, items, seen): strings (kind 0) and words (kind 1, by 64-bit hash) of every block, and how often training texts hold them.
 
-    A task counts the blocks it reads; a block that two tasks share has rows of both.
+    The items of a row share a prefix: the two bytes before the last, or eight bits of the
+    hash.  A task counts the blocks it reads; a block that two tasks share has rows of both.
     """
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -122,13 +184,49 @@ def block_counts(docs: DataFrame) -> DataFrame:
                 part = frame.iloc[lo:hi]
                 for a, b in _chunks(part):
                     some = part.iloc[a:b]
-                    for out in (False, True):
-                        if len(texts := some["body"][some["out"] == out].tolist()):
-                            tally.add(texts, out)
+                    tally.add(some["body"].tolist(), some["out"].to_numpy(bool))
         if block is not None:
             yield tally.rows(block)
 
-    return docs.select("block", "out", "body").mapInPandas(run, "block long, kind byte, item long, seen long")
+    return docs.select("block", "out", "body").mapInPandas(run, _ROWS)
+
+
+def split_rows(rows: DataFrame, depth: int) -> DataFrame:
+    """Rows of strings dealt anew by ``depth`` bytes of context."""
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame in frames:
+            out = []
+            for block, raw, seen in zip(frame["block"], frame["items"], frame["seen"], strict=True):
+                items = _unpack(raw, np.uint64)
+                out += [(block, 0, *r) for r in _packed(items, _unpack(seen, np.int64), _context(items, depth))]
+            yield pd.DataFrame(out, columns=["block", "kind", "prefix", "n", "items", "seen"])
+
+    return rows.mapInPandas(run, _ROWS)
+
+
+def dealt_groups(counts: DataFrame, limit: int) -> DataFrame:
+    """``counts`` with depth and group; no group of one context has more than ``limit`` entries unless ``DEPTH`` bytes name it.
+
+    Contexts with more are split by the next byte.  There are fewer of them than entries
+    divided by ``limit``; their numbers are held by the driver.
+    """
+    spark = counts.sparkSession
+    words, now, done = counts.filter("kind = 1").withColumn("depth", F.lit(0)), counts.filter("kind = 0"), []
+    total = counts.agg(F.sum("n")).first()[0] or 0
+    for depth in range(2, DEPTH + 1):
+        large = now.groupBy("prefix").agg(F.sum("n").alias("all")).filter(F.col("all") > limit).select("prefix")
+        names = [r["prefix"] for r in large.collect()] if depth < DEPTH else []
+        if not names:
+            done.append(now.withColumn("depth", F.lit(depth)))
+            break
+        hot = F.broadcast(spark.createDataFrame([(x,) for x in names], "prefix long"))
+        done.append(now.join(hot, "prefix", "left_anti").select(*counts.columns).withColumn("depth", F.lit(depth)))
+        now = written(split_rows(now.join(hot, "prefix", "left_semi").select(*counts.columns), depth + 1), "split")
+    out = words
+    for part in done:
+        out = out.unionByName(part)
+    return out.withColumn("group", F.pmod(F.xxhash64("kind", "depth", "prefix"), F.lit(max(8, -(-total // limit)))))
 
 
 def _kt(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -158,8 +256,9 @@ def _lgamma_one(n: np.ndarray) -> np.ndarray:
 
 def _decisions(byte: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """For each byte its eight decision nodes (1 to 255) and bits."""
-    bits = (byte[:, None] >> np.arange(7, -1, -1)) & 1
-    nodes = (np.int64(1) << np.arange(8)) | (byte[:, None] >> np.arange(8, 0, -1))
+    shift = np.arange(7, -1, -1).astype(np.uint64)
+    bits = byte[:, None] >> shift & np.uint64(1)
+    nodes = np.uint64(1) << np.arange(8).astype(np.uint64) | byte[:, None] >> (shift + np.uint64(1))
     return nodes, bits
 
 
@@ -175,7 +274,7 @@ class Level:
 
     def up(self, context_bytes: int) -> Level:
         """The level above, whose contexts lack the farthest of ``context_bytes`` bytes."""
-        mask = (1 << 8 * context_bytes) - 1
+        mask = np.uint64((1 << 8 * context_bytes) - 1)
         keys, back = np.unique(self.keys & mask, return_inverse=True)
         total = lambda x: np.bincount(back, weights=x, minlength=len(keys))
         return Level(keys, total(self.zeros), total(self.ones), total(self.weighted))
@@ -196,8 +295,8 @@ def leaves(grams: np.ndarray, seen: np.ndarray) -> Level:
     """The deepest level from strings and counts."""
     use = seen > 0
     grams, seen = grams[use], seen[use]
-    nodes, bits = _decisions(grams & 255)
-    keys = ((grams >> 8)[:, None] << 8 | nodes).ravel()
+    nodes, bits = _decisions(grams & np.uint64(255))
+    keys = ((grams >> np.uint64(8))[:, None] << np.uint64(8) | nodes).ravel()
     unique, back = np.unique(keys, return_inverse=True)
     n = np.repeat(seen, 8).astype(float)
     ones = np.bincount(back, weights=n * bits.ravel(), minlength=len(unique))
@@ -214,12 +313,12 @@ def tree(grams: np.ndarray, seen: np.ndarray, top: int) -> list[Level]:
 
 def log_probability(grams: np.ndarray, levels: list[Level]) -> np.ndarray:
     """Log2 probability of each string's last byte after the bytes before it; levels run from the deepest to the root."""
-    nodes, bits = _decisions(grams & 255)
+    nodes, bits = _decisions(grams & np.uint64(255))
     nodes, bits = nodes.ravel(), bits.ravel()
-    contexts = np.repeat(grams >> 8, 8)
+    contexts = np.repeat(grams >> np.uint64(8), 8)
     path, estimate = [], np.full(len(nodes), 0.5)
     for depth, level in enumerate(reversed(levels)):
-        keys = (contexts & ((1 << 8 * depth) - 1)) << 8 | nodes
+        keys = (contexts & np.uint64((1 << 8 * depth) - 1)) << np.uint64(8) | nodes
         estimate, ratio = level.mix(keys, bits, estimate)
         path.append((estimate, ratio))
     mixed = path[-1][0]
@@ -228,39 +327,80 @@ def log_probability(grams: np.ndarray, levels: list[Level]) -> np.ndarray:
     return np.log2(mixed).reshape(-1, 8).sum(1)
 
 
-def string_scores(strings: DataFrame) -> DataFrame:
-    """Rows (item, logp): log2 probability of the last byte of every string, given the counts ``seen`` of all."""
-    spark = strings.sparkSession
-    groups = max(8, -(-strings.count() // 150_000))
-    group = F.pmod(F.xxhash64(F.col("item").bitwiseAND(F.lit(0xFFFF00))), F.lit(groups))  # contexts with the same two last bytes stay together
+def upper_levels(rows: pd.DataFrame) -> list[Level]:
+    """The levels above the groups, deepest first, from summed nodes (level, node, zeros, ones, below) for which all children are known."""
+    held = {int(d): [tuple(part[c].to_numpy() for c in ("node", "zeros", "ones", "below"))] for d, part in rows.groupby("level")}
+    out: list[Level] = []
+    for depth in range(max(held, default=-1), -1, -1):
+        keys, zeros, ones, below = (np.concatenate(x) for x in zip(*held[depth], strict=True))
+        unique, back = np.unique(keys.astype(np.uint64), return_inverse=True)
+        out.append(Level(unique, *(np.bincount(back, weights=x, minlength=len(unique)) for x in (zeros, ones, below))))
+        if depth:
+            mask = np.uint64((1 << 8 * depth) - 1)
+            held.setdefault(depth - 1, []).append((out[-1].keys & mask, out[-1].zeros, out[-1].ones, out[-1].weighted))
+    return out
 
-    def tops(pdf: pd.DataFrame) -> pd.DataFrame:
-        level = tree(pdf["item"].to_numpy(), pdf["seen"].to_numpy(), 2)[-1]
-        return pd.DataFrame({"node": level.keys & 0xFFFF, "zeros": level.zeros, "ones": level.ones, "below": level.weighted})
 
-    marked = strings.withColumn("group", group)
-    partial = marked.groupBy("group").applyInPandas(tops, "node long, zeros double, ones double, below double")
-    # at most 256 * 255 nodes of depth 1
-    first = partial.groupBy("node").agg(*[F.sum(c).alias(c) for c in ("zeros", "ones", "below")]).orderBy("node").toPandas()
-    upper = Level(*(first[c].to_numpy() for c in ("node", "zeros", "ones", "below")))
-    shared = spark.sparkContext.broadcast([upper, upper.up(1)] if len(first) else [])
+def _gathered(pdf: pd.DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct items of the rows with summed counts, and for every entry of the rows which one it is."""
+    items = np.concatenate([_unpack(x, np.uint64) for x in pdf["items"]])
+    seen = np.concatenate([_unpack(x, np.int64) for x in pdf["seen"]])
+    unique, back = np.unique(items, return_inverse=True)
+    return unique, np.bincount(back, weights=seen, minlength=len(unique)).astype(np.int64), back
+
+
+def item_values(dealt: DataFrame) -> DataFrame:
+    """Rows (block, kind, items, value): log2 probability of the last byte of every string, and the count of every word, for each block that holds it."""
+    spark = dealt.sparkSession
+
+    def tops(pdf: pd.DataFrame) -> pd.DataFrame:
+        depth = int(pdf["depth"].iloc[0])
+        items, seen, _ = _gathered(pdf)
+        level = tree(items, seen, depth)[-1]
+        nodes = level.keys & np.uint64((1 << 8 * depth) - 1)
+        unique, back = np.unique(nodes, return_inverse=True)
+        sums = {c: np.bincount(back, weights=x, minlength=len(unique)) for c, x in (("zeros", level.zeros), ("ones", level.ones), ("below", level.weighted))}
+        return pd.DataFrame({"level": depth - 1, "node": unique.astype(np.int64), **sums})
+
+    keys = ["kind", "depth", "group"]
+    partial = dealt.filter("kind = 0").groupBy(*keys).applyInPandas(tops, "level int, node long, zeros double, ones double, below double")
+    # at most 255 nodes for each of the 256 bytes and each context that was split
+    nodes = partial.groupBy("level", "node").agg(*[F.sum(c).alias(c) for c in ("zeros", "ones", "below")]).orderBy("level", "node").toPandas()
+    shared = spark.sparkContext.broadcast(upper_levels(nodes))
 
     def score(pdf: pd.DataFrame) -> pd.DataFrame:
-        items = pdf["item"].to_numpy()
-        levels = tree(items, pdf["seen"].to_numpy(), 2) + list(shared.value)
-        out = [log_probability(items[i : i + 100_000], levels) for i in range(0, len(items), 100_000)]
-        return pd.DataFrame({"item": items, "logp": np.concatenate(out)})
+        items, seen, back = _gathered(pdf)
+        if pdf["kind"].iloc[0]:
+            value = seen.astype(float)
+        else:
+            depth, upper = int(pdf["depth"].iloc[0]), shared.value
+            levels = tree(items, seen, depth) + (upper[len(upper) - depth :] if upper else [])
+            value = np.concatenate([log_probability(items[i : i + 100_000], levels) for i in range(0, len(items), 100_000)])
+        parts = np.split(value[back], np.cumsum(pdf["n"].to_numpy())[:-1])
+        return pd.DataFrame({"block": pdf["block"].array, "kind": pdf["kind"].array, "items": pdf["items"].array, "value": [_pack(x) for x in parts]})
+
+    return dealt.groupBy(*keys).applyInPandas(score, "block long, kind byte, items binary, value binary")
+
+
+def word_totals(dealt: DataFrame) -> tuple[int, int]:
+    """Words of the training texts, and how many different ones."""
+
+    def count(pdf: pd.DataFrame) -> pd.DataFrame:
+        _, seen, _ = _gathered(pdf)
+        return pd.DataFrame({"words": [int(seen.sum())], "kinds": [int((seen > 0).sum())]})
 
-    return marked.groupBy("group").applyInPandas(score, "item long, logp double")
+    each = dealt.filter("kind = 1").groupBy("group").applyInPandas(count, "words long, kinds long")
+    return tuple(each.agg(F.coalesce(F.sum("words"), F.lit(0)), F.coalesce(F.sum("kinds"), F.lit(0))).first())
 
 
-def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_bytes: int = 32_000_000) -> DataFrame:
+def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_bytes: int = 24_000_000, group_entries: int = 400_000) -> DataFrame:
     """Rows (key, held_out, n_tokens, n_known, train_tokens, base_score, score, bytes, bits_per_byte) for every row.
 
     Learns from rows that are not held out.  score is the tree's log10 probability of the
     text, base_score that of add-one word frequencies.  Null text counts as empty: one
     end token.  Repeated rows count as often as they occur.  Words are told apart by
-    64-bit hashes.
+    64-bit hashes.  Keys are whole numbers.  ``block_bytes`` and ``group_entries`` bound
+    the work of a task and change no result.
     """
     body = F.coalesce(F.col(text), F.lit("")).cast("binary")
     columns = [F.col(key).cast("long").alias("key"), body.alias("body"), held_out(F.col(key), divisor).alias("out")]
@@ -271,45 +411,39 @@ def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_by
         small = written(docs.select(*columns), "texts").select("key", "body", "out", *place)
     size, n, n_train = small.agg(F.coalesce(F.sum(F.length("body") + 1), F.lit(0)), F.count(F.lit(1)), F.coalesce(F.sum((~F.col("out")).cast("long")), F.lit(0))).first()
     rows_per_block = max(1, block_bytes * n // max(size, 1))
-    dealt = small.withColumn("block", F.xxhash64("path", F.expr(f"at div {rows_per_block}L"))).drop("path", "at")
-    counts = written(block_counts(dealt), "counts")
-    totals = written(counts.groupBy("kind", "item").agg(F.sum("seen").alias("seen")), "totals")
-    words = totals.filter("kind = 1")
-    n_words, kinds = words.filter("seen > 0").agg(F.coalesce(F.sum("seen"), F.lit(0)), F.count(F.lit(1))).first()
+    placed = small.withColumn("block", F.xxhash64("path", F.expr(f"at div {rows_per_block}L"))).drop("path", "at")
+    dealt = dealt_groups(written(block_counts(placed), "counts"), group_entries)
+    n_words, kinds = word_totals(dealt)
     total, distinct = n_words + n_train, kinds + (n_train > 0)
-    strings = string_scores(totals.filter("kind = 0").select("item", "seen")).select(F.lit(0).cast("byte").alias("kind"), "item", F.col("logp").alias("value"))
-    values = strings.unionByName(words.select("kind", "item", F.col("seen").cast("double").alias("value")))
-    given = counts.select("block", "kind", "item").join(values, ["kind", "item"])
 
     def run(texts: pd.DataFrame, given: pd.DataFrame) -> pd.DataFrame:
-        if not len(texts):
-            return pd.DataFrame({"key": [], "out": [], "n_tokens": [], "n_known": [], "base_score": [], "score": [], "bytes": []})
+        rows = {"n_tokens": [], "n_known": [], "base_score": [], "score": [], "bytes": []}
         string = (given["kind"] == 0).to_numpy()
-        item, value = given["item"].to_numpy(), given["value"].to_numpy()
-        own, first = np.unique(item[string], return_index=True)
-        index, logp = pd.Index(own), value[string][first]
-        hashed, first = np.unique(item[~string], return_index=True)
-        seen = value[~string][first]
+
+        def lookup(rows: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
+            items = np.concatenate([np.zeros(0, np.uint64), *(_unpack(x, np.uint64) for x in rows["items"])])
+            value = np.concatenate([np.zeros(0), *(_unpack(x, np.float64) for x in rows["value"])])
+            own, first = np.unique(items, return_index=True)
+            return own, value[first]
+
+        (strings, logp), (hashed, seen) = lookup(given[string]), lookup(given[~string])
         low = np.log10(1 / (total + distinct + 1))
-        end = n_train
-        rows = {"n_tokens": [], "n_known": [], "base_score": [], "score": [], "bytes": []}
-        known: dict[bytes, float] = {}
         for lo, hi in _chunks(texts):
-            tokens = [_tokens(t) for t in texts["body"].iloc[lo:hi]]
-            new = list({w for t in tokens for w in t} - known.keys())
-            known.update(zip(new, seen[np.searchsorted(hashed, _hashes(new))].tolist(), strict=True))
-            grams, sizes = _grams(tokens)
-            per = np.add.reduceat(logp[index.get_indexer(grams)], np.concatenate(([0], np.cumsum(sizes)[:-1])))
-            for t in tokens:
-                c = np.fromiter(map(known.__getitem__, t), np.float64, len(t))
-                rows["n_tokens"].append(len(t) + 1)
-                rows["n_known"].append(int((c > 0).sum()) + (end > 0))
-                rows["base_score"].append(float(np.log10(c + 1).sum() + np.log10(end + 1) + low * (len(t) + 1)))
-            rows["score"] += (per * np.log10(2)).tolist()
-            rows["bytes"] += sizes.tolist()
+            pairs = _Pairs([_tokens(t) for t in texts["body"].iloc[lo:hi]])
+            stops = np.cumsum(pairs.lengths)
+            per_pair = np.add.reduceat(logp[np.searchsorted(strings, pairs.grams)], stops - pairs.lengths)
+            words = _hashes(pairs.words).view(np.uint64)
+            c = np.concatenate((seen[np.searchsorted(hashed, words)], [0.0, float(n_train)]))[pairs.tokens]
+            begins = np.cumsum(pairs.sizes) - pairs.sizes
+            rows["n_tokens"] += pairs.sizes.tolist()
+            rows["n_known"] += np.add.reduceat((c > 0).astype(np.int64), begins).tolist()
+            rows["base_score"] += (np.add.reduceat(np.log10(c + 1), begins) + low * pairs.sizes).tolist()
+            rows["score"] += (np.add.reduceat(per_pair[pairs.codes], begins) * np.log10(2)).tolist()
+            rows["bytes"] += np.add.reduceat(pairs.lengths[pairs.codes], begins).tolist()
         return pd.DataFrame({"key": texts["key"].array, "out": texts["out"].array} | rows)
 
-    scored = dealt.groupBy("block").cogroup(given.groupBy("block")).applyInPandas(run, "key long, out boolean, n_tokens long, n_known long, base_score double, score double, bytes long")
+    values = item_values(dealt)
+    scored = placed.groupBy("block").cogroup(values.groupBy("block")).applyInPandas(run, "key long, out boolean, n_tokens long, n_known long, base_score double, score double, bytes long")
     return scored.select(
         F.col("key").alias(key), F.col("out").alias("held_out"), "n_tokens", "n_known", F.lit(total).cast("long").alias("train_tokens"), "base_score", "score", "bytes",
         (-F.col("score") / F.log10(F.lit(2.0)) / F.col("bytes")).alias("bits_per_byte"),

@@ -380,12 +380,21 @@ def test_context_tree_equals_recursion(spark, monkeypatch):
     assert context_tree.score_texts(docs(spark, ["x"]).limit(0), "doc_id", "text").count() == 0
 
 
-def test_context_tree_has_six_bytes_of_context(spark):
+def test_context_tree_has_at_least_six_bytes_of_context(spark):
     texts = [prose(i, 12, ("abcdefg", "xbcdefh")) for i in range(10)]
     got = {r["doc_id"]: r["score"] for r in context_tree.score_texts(docs(spark, texts), "doc_id", "text").collect()}
     train = [t.encode() for i, t in enumerate(texts) if zlib.crc32(str(i).encode()) % 7 != 2]
     for i, t in enumerate(texts):
-        assert got[i] == pytest.approx(brute_tree(train, t.encode(), 6), abs=1e-6)
+        assert got[i] == pytest.approx(brute_tree(train, t.encode(), context_tree.DEPTH), abs=1e-6)
+    assert context_tree.DEPTH >= 6
+
+
+def test_context_tree_groups_and_blocks_change_nothing(spark):
+    texts = [prose(i, 40) for i in range(20)] + [None, "", "x" * 3000, "a b c " * 400, "a", "Été ΣΣ"]
+    rows = docs(spark, texts).union(docs(spark, texts[:2]))
+    whole, split = ({(r["doc_id"], r["n_tokens"]): r["score"] for r in context_tree.score_texts(rows, "doc_id", "text", **p).collect()} for p in ({}, {"block_bytes": 300, "group_entries": 20}))
+    assert whole.keys() == split.keys() and len(whole) == len(texts)
+    assert all(split[k] == pytest.approx(whole[k], rel=1e-9) for k in whole)
 
 
 def test_licenses_and_inheritance(spark):
