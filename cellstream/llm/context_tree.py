@@ -36,7 +36,7 @@ from .storage import written
 
 DEPTH = 7
 _END = b"\n"
-_STEP = 1 << 20
+_STEP = 1 << 19
 
 
 class _Pairs:
@@ -393,7 +393,7 @@ def word_totals(dealt: DataFrame) -> tuple[int, int]:
     return tuple(each.agg(F.coalesce(F.sum("words"), F.lit(0)), F.coalesce(F.sum("kinds"), F.lit(0))).first())
 
 
-def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_bytes: int = 12_000_000, group_entries: int = 200_000) -> DataFrame:
+def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_bytes: int = 6_000_000, group_entries: int = 150_000) -> DataFrame:
     """Rows (key, held_out, n_tokens, n_known, train_tokens, base_score, score, bytes, bits_per_byte) for every row.
 
     Learns from rows that are not held out.  score is the tree's log10 probability of the
