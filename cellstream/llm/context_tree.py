@@ -8,10 +8,10 @@ context-tree weighting gives them after the training texts; a context that train
 saw hands down the mixture above it.
 
 What is gathered from the corpus grows with it and stays distributed: counts of byte
-strings of length ``DEPTH`` + 1 and of words, packed by block of texts and by the two
+strings of length ``DEPTH`` + 1 and of words, packed by block of texts and by the three
 bytes before the last.  A group of strings that is too large for a task is split by one
 byte of context more, as often as needed; the driver combines only the nodes above the
-splits, 255 for each split context.  Each block is given the scores of just the strings
+groups, at most 255 for each context of two bytes and each longer one that was split.  Each block is given the scores of just the strings
 and words it holds, so nothing that grows is broadcast.
 
 A string's score depends on the bytes before it only, so a word after the same ``DEPTH``
@@ -36,6 +36,8 @@ from .storage import written
 
 DEPTH = 7
 _END = b"\n"
+#: Bytes of context by which strings are grouped at first, and entries of a packed row at most.
+_GROUPED, _ROW = 3, 1024
 _STEP = 1 << 19
 
 
@@ -122,10 +124,13 @@ def _context(items: np.ndarray, depth: int) -> np.ndarray:
 
 
 def _packed(items: np.ndarray, seen: np.ndarray, prefix: np.ndarray) -> list[tuple[int, int, bytes, bytes]]:
-    """Rows (prefix, n, items, seen) of sorted items, one for each prefix."""
+    """Rows (prefix, n, items, seen) of sorted items, one or more for each prefix."""
     order = np.lexsort((items, prefix))
     items, seen, prefix = items[order], seen[order].astype(np.int64), prefix[order]
-    cuts = np.concatenate(([0], np.flatnonzero(prefix[1:] != prefix[:-1]) + 1, [len(prefix)])) if len(prefix) else np.zeros(1, np.int64)
+    new = np.append(True, prefix[1:] != prefix[:-1])[: len(prefix)]
+    at = np.arange(len(prefix))
+    new |= (at - np.maximum.accumulate(np.where(new, at, 0))) % _ROW == 0
+    cuts = np.append(np.flatnonzero(new), len(prefix))
     return [(int(prefix[lo]), int(hi - lo), _pack(items[lo:hi]), _pack(seen[lo:hi])) for lo, hi in zip(cuts, cuts[1:], strict=False)]
 
 
@@ -150,7 +155,7 @@ class _Tally:
 
     def rows(self, block: int) -> pd.DataFrame:
         (items, seen), (words, times) = self.merged(0), self.merged(1)
-        out = [(0, *r) for r in _packed(items, seen, _context(items, 2))] + [(1, *r) for r in _packed(words, times, (words & np.uint64(255)).astype(np.int64))]
+        out = [(0, *r) for r in _packed(items, seen, _context(items, _GROUPED))] + [(1, *r) for r in _packed(words, times, (words & np.uint64(255)).astype(np.int64))]
         made = pd.DataFrame(out, columns=["kind", "prefix", "n", "items", "seen"])
         made.insert(0, "block", block)
         return made
@@ -167,8 +172,8 @@ _ROWS = "block long, kind byte, prefix long, n long, items binary, seen binary"
 def block_counts(docs: DataFrame) -> DataFrame:
     """Rows (block, kind, prefix, n, items, seen): strings (kind 0) and words (kind 1, by 64-bit hash) of every block, and how often training texts hold them.
 
-    The items of a row share a prefix: the two bytes before the last, or eight bits of the
-    hash.  A task counts the blocks it reads; a block that two tasks share has rows of both.
+    The items of a row share a prefix: the ``_GROUPED`` bytes before the last, or eight bits of
+    the hash.  A task counts the blocks it reads; a block that two tasks share has rows of both.
     """
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -214,7 +219,7 @@ def dealt_groups(counts: DataFrame, limit: int) -> DataFrame:
     spark = counts.sparkSession
     words, now, done = counts.filter("kind = 1").withColumn("depth", F.lit(0)), counts.filter("kind = 0"), []
     total = counts.agg(F.sum("n")).first()[0] or 0
-    for depth in range(2, DEPTH + 1):
+    for depth in range(_GROUPED, DEPTH + 1):
         large = now.groupBy("prefix").agg(F.sum("n").alias("all")).filter(F.col("all") > limit).select("prefix")
         names = [r["prefix"] for r in large.collect()] if depth < DEPTH else []
         if not names:
@@ -364,7 +369,7 @@ def item_values(dealt: DataFrame) -> DataFrame:
 
     keys = ["kind", "depth", "group"]
     partial = dealt.filter("kind = 0").groupBy(*keys).applyInPandas(tops, "level int, node long, zeros double, ones double, below double")
-    # at most 255 nodes for each of the 256 bytes and each context that was split
+    # at most 255 nodes for each of the 65536 contexts of two bytes and each longer one that was split
     nodes = partial.groupBy("level", "node").agg(*[F.sum(c).alias(c) for c in ("zeros", "ones", "below")]).orderBy("level", "node").toPandas()
     shared = spark.sparkContext.broadcast(upper_levels(nodes))
 
