@@ -21,6 +21,7 @@ state and a word.
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 from itertools import chain
 
@@ -34,7 +35,7 @@ from pyspark.sql import functions as F
 from .langid import held_out
 from .storage import written
 
-DEPTH = 7
+DEPTH = 6
 _END = b"\n"
 #: Bytes of context by which strings are grouped at first, and entries of a packed row at most.
 _GROUPED, _ROW = 3, 1024
@@ -109,13 +110,17 @@ def _hashes(words: list[bytes]) -> np.ndarray:
 
 
 def _pack(x: np.ndarray) -> bytes:
-    """Numbers by byte planes, which compress well for sorted or small ones."""
-    return np.ascontiguousarray(x.view(np.uint8).reshape(len(x), -1).T).tobytes()
+    """64-bit numbers by byte planes, which compress well for sorted or small ones."""
+    return zlib.compress(np.ascontiguousarray(x.view(np.uint8).reshape(len(x), -1).T).tobytes(), 1)
 
 
 def _unpack(raw: bytes, kind) -> np.ndarray:
-    wide = np.dtype(kind).itemsize
-    return np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(wide, -1).T).view(kind).ravel()
+    return np.ascontiguousarray(np.frombuffer(zlib.decompress(raw), np.uint8).reshape(8, -1).T).view(kind).ravel()
+
+
+def _fixed(x: np.ndarray) -> np.ndarray:
+    """Numbers in steps of 2^-30, without sign: at most 0.5e-9 off."""
+    return np.round(np.abs(x) * (1 << 30)).astype(np.int64)
 
 
 def _context(items: np.ndarray, depth: int) -> np.ndarray:
@@ -355,7 +360,7 @@ def _gathered(pdf: pd.DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 
 def item_values(dealt: DataFrame) -> DataFrame:
-    """Rows (block, kind, items, value): log2 probability of the last byte of every string, and the count of every word, for each block that holds it."""
+    """Rows (block, kind, items, value): bits of the last byte of every string in fixed-point steps, and the count of every word, for each block that holds it."""
     spark = dealt.sparkSession
 
     def tops(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -376,11 +381,11 @@ def item_values(dealt: DataFrame) -> DataFrame:
     def score(pdf: pd.DataFrame) -> pd.DataFrame:
         items, seen, back = _gathered(pdf)
         if pdf["kind"].iloc[0]:
-            value = seen.astype(float)
+            value = seen
         else:
             depth, upper = int(pdf["depth"].iloc[0]), shared.value
             levels = tree(items, seen, depth) + (upper[len(upper) - depth :] if upper else [])
-            value = np.concatenate([log_probability(items[i : i + 100_000], levels) for i in range(0, len(items), 100_000)])
+            value = _fixed(np.concatenate([log_probability(items[i : i + 100_000], levels) for i in range(0, len(items), 100_000)]))
         parts = np.split(value[back], np.cumsum(pdf["n"].to_numpy())[:-1])
         return pd.DataFrame({"block": pdf["block"].array, "kind": pdf["kind"].array, "items": pdf["items"].array, "value": [_pack(x) for x in parts]})
 
@@ -427,11 +432,12 @@ def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_by
 
         def lookup(rows: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
             items = np.concatenate([np.zeros(0, np.uint64), *(_unpack(x, np.uint64) for x in rows["items"])])
-            value = np.concatenate([np.zeros(0), *(_unpack(x, np.float64) for x in rows["value"])])
+            value = np.concatenate([np.zeros(0, np.int64), *(_unpack(x, np.int64) for x in rows["value"])])
             own, first = np.unique(items, return_index=True)
             return own, value[first]
 
-        (strings, logp), (hashed, seen) = lookup(given[string]), lookup(given[~string])
+        (strings, bits), (hashed, seen) = lookup(given[string]), lookup(given[~string])
+        logp = bits / -float(1 << 30)
         low = np.log10(1 / (total + distinct + 1))
         for lo, hi in _chunks(texts):
             pairs = _Pairs([_tokens(t) for t in texts["body"].iloc[lo:hi]])
