@@ -13,84 +13,50 @@ bytes before the last.  A group of strings that is too large for a task is split
 byte of context more, as often as needed; the driver combines only the nodes above the
 groups, at most 255 for each context of two bytes and each longer one that was split.  Each block is given the scores of just the strings
 and words it holds, so nothing that grows is broadcast.
-
-A string's score depends on the bytes before it only, so a word after the same ``DEPTH``
-bytes always scores the same: texts are counted and scored by distinct pairs of such a
-state and a word.
 """
 
 from __future__ import annotations
 
 import zlib
 from collections.abc import Iterator
-from itertools import chain
 
 import numpy as np
 import pandas as pd
-import xxhash
 from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .langid import held_out
+from .neardup import word_hashes
 from .storage import written
 
 DEPTH = 6
 _END = b"\n"
 #: Bytes of context by which strings are grouped at first, and entries of a packed row at most.
 _GROUPED, _ROW = 3, 1024
-_STEP = 1 << 19
-
-
-class _Pairs:
-    """Texts as distinct pairs of a state (the ``DEPTH`` bytes before) and a token; the end of a text is a token too."""
-
-    def __init__(self, texts: list[list[bytes]]):
-        n = np.fromiter(map(len, texts), np.int64, len(texts))
-        slots = {b: i for i, b in enumerate(dict.fromkeys(chain.from_iterable(texts)))}
-        self.words, self.sizes = list(slots), n + 1
-        at = np.fromiter(map(slots.__getitem__, chain.from_iterable(texts)), np.int64, int(n.sum()))
-        begin, end = len(slots), len(slots) + 1
-        raw = [w + b" " for w in self.words] + [_END * DEPTH, _END]
-        lengths = np.fromiter(map(len, raw), np.int64, len(raw))
-        own = np.array([int.from_bytes(w[-DEPTH:], "big") for w in raw], np.uint64)
-        stops = np.cumsum(n)
-        flow = np.insert(at, np.stack((stops - n, stops), 1).ravel(), np.tile([begin, end], len(n)))  # a text's end comes before the next one's begin
-        place = np.flatnonzero(flow != begin)
-        before = place - 1
-        state, filled = own[flow[before]], np.minimum(lengths[flow[before]], DEPTH)
-        while len(low := np.flatnonzero(filled < DEPTH)):
-            before[low] -= 1
-            more = flow[before[low]]
-            state[low] |= own[more] << (8 * filled[low]).astype(np.uint64)
-            filled[low] = np.minimum(filled[low] + lengths[more], DEPTH)
-        state &= np.uint64((1 << 8 * DEPTH) - 1)
-        self.tokens = flow[place]
-        code, states = pd.factorize(state)
-        self.codes, pairs = pd.factorize(code * len(raw) + self.tokens)
-        state, token = states[pairs // len(raw)], pairs % len(raw)
-        self.lengths = lengths[token]
-        self.grams = self._expand(state, token, raw, lengths)
-
-    def _expand(self, state: np.ndarray, token: np.ndarray, raw: list[bytes], lengths: np.ndarray) -> np.ndarray:
-        """The strings of all pairs end to end."""
-        wide = self.lengths + DEPTH
-        begins = np.cumsum(wide) - wide
-        stream = np.zeros(int(wide.sum()), np.uint64)
-        for k in range(DEPTH):
-            stream[begins + k] = state >> np.uint64(8 * (DEPTH - 1 - k)) & np.uint64(255)
-        bodies, offsets = np.frombuffer(b"".join(raw), np.uint8), np.cumsum(lengths) - lengths
-        step = np.arange(int(self.lengths.sum())) - np.repeat(np.cumsum(self.lengths) - self.lengths, self.lengths)
-        to = np.repeat(begins + DEPTH, self.lengths) + step
-        stream[to] = bodies[np.repeat(offsets[token], self.lengths) + step]
-        gram = np.zeros(len(to), np.uint64)
-        for k in range(DEPTH, -1, -1):
-            gram = gram << np.uint64(8) | stream[to - k]
-        return gram
-
-
-def _tokens(text: bytes) -> list[bytes]:
-    return text.lower().split()
+_STEP = 1 << 21
+
+
+def _grams(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """The strings of DEPTH + 1 bytes that end at each coded byte, as integers, and the count of coded bytes a text."""
+    pad = _END * DEPTH
+    parts = [pad + t + (b" " if t else b"") + _END for t in texts]
+    sizes = np.fromiter(map(len, parts), np.int64, len(parts)) - DEPTH
+    raw = np.frombuffer(b"".join(parts), np.uint8)
+    gram = np.zeros(len(raw) - DEPTH, np.uint64)
+    for k in range(DEPTH + 1):
+        gram <<= np.uint64(8)
+        gram |= raw[k : len(raw) - DEPTH + k]
+    keep = np.ones(len(raw), bool)
+    begins = np.cumsum(sizes + DEPTH) - (sizes + DEPTH)
+    for k in range(DEPTH):
+        keep[begins + k] = False
+    return gram[keep[DEPTH:]], sizes
+
+
+def _plain(text: bytes) -> bytes:
+    """The lower-cased words, one space between them."""
+    return b" ".join(text.lower().split())
 
 
 def _chunks(frame: pd.DataFrame, size: int = _STEP) -> Iterator[tuple[int, int]]:
@@ -105,10 +71,6 @@ def _chunks(frame: pd.DataFrame, size: int = _STEP) -> Iterator[tuple[int, int]]
         yield begin, len(lengths)
 
 
-def _hashes(words: list[bytes]) -> np.ndarray:
-    return np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words)).view(np.int64)
-
-
 def _pack(x: np.ndarray) -> bytes:
     """64-bit numbers by byte planes, which compress well for sorted or small ones."""
     return zlib.compress(np.ascontiguousarray(x.view(np.uint8).reshape(len(x), -1).T).tobytes(), 1)
@@ -119,8 +81,8 @@ def _unpack(raw: bytes, kind) -> np.ndarray:
 
 
 def _fixed(x: np.ndarray) -> np.ndarray:
-    """Numbers in steps of 2^-30, without sign: at most 0.5e-9 off."""
-    return np.round(np.abs(x) * (1 << 30)).astype(np.int64)
+    """Numbers in steps of 2^-24, without sign: at most 3e-8 off."""
+    return np.round(np.abs(x) * (1 << 24)).astype(np.int64)
 
 
 def _context(items: np.ndarray, depth: int) -> np.ndarray:
@@ -145,13 +107,10 @@ class _Tally:
     def __init__(self):
         self.parts: tuple[list, list] = ([], [])
 
-    def add(self, texts: list[bytes], out: np.ndarray) -> None:
-        pairs = _Pairs([_tokens(t) for t in texts])
-        weight = np.repeat((~out).astype(float), pairs.sizes)
-        times = np.bincount(pairs.codes, weights=weight, minlength=len(pairs.lengths))
-        by_word = np.bincount(pairs.tokens, weights=weight, minlength=len(pairs.words))[: len(pairs.words)]
-        for kind, (items, n) in enumerate(((pairs.grams, np.repeat(times, pairs.lengths)), (_hashes(pairs.words).view(np.uint64), by_word))):
-            self.parts[kind].append(_summed(items, n))
+    def add(self, texts: list[bytes], out: bool) -> None:
+        for kind, items in enumerate((_grams(texts)[0], word_hashes(texts)[0])):
+            unique, n = _counted(items)
+            self.parts[kind].append((unique, np.zeros_like(n) if out else n))
             if len(self.parts[kind]) > 4:
                 self.parts[kind][:] = [self.merged(kind)]
 
@@ -166,9 +125,19 @@ class _Tally:
         return made
 
 
+def _counted(items: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct items, sorted, and how often each occurs."""
+    items = np.sort(items)
+    new = np.flatnonzero(np.append(True, items[1:] != items[:-1])[: len(items)])
+    return items[new], np.diff(np.append(new, len(items)))
+
+
 def _summed(items: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    unique, back = np.unique(items, return_inverse=True)
-    return unique, np.bincount(back, weights=n, minlength=len(unique))
+    """Distinct items of sorted runs, sorted, and the sums of their counts."""
+    order = np.argsort(items, kind="stable")
+    items, n = items[order], n[order]
+    new = np.flatnonzero(np.append(True, items[1:] != items[:-1])[: len(items)])
+    return items[new], np.add.reduceat(n, new) if len(new) else n
 
 
 _ROWS = "block long, kind byte, prefix long, n long, items binary, seen binary"
@@ -194,7 +163,9 @@ def block_counts(docs: DataFrame) -> DataFrame:
                 part = frame.iloc[lo:hi]
                 for a, b in _chunks(part):
                     some = part.iloc[a:b]
-                    tally.add(some["body"].tolist(), some["out"].to_numpy(bool))
+                    for out in (False, True):
+                        if texts := [_plain(t) for t in some["body"][some["out"] == out]]:
+                            tally.add(texts, out)
         if block is not None:
             yield tally.rows(block)
 
@@ -403,7 +374,7 @@ def word_totals(dealt: DataFrame) -> tuple[int, int]:
     return tuple(each.agg(F.coalesce(F.sum("words"), F.lit(0)), F.coalesce(F.sum("kinds"), F.lit(0))).first())
 
 
-def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_bytes: int = 6_000_000, group_entries: int = 150_000) -> DataFrame:
+def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_bytes: int = 24_000_000, group_entries: int = 150_000) -> DataFrame:
     """Rows (key, held_out, n_tokens, n_known, train_tokens, base_score, score, bytes, bits_per_byte) for every row.
 
     Learns from rows that are not held out.  score is the tree's log10 probability of the
@@ -434,23 +405,22 @@ def score_texts(docs: DataFrame, key: str, text: str, divisor: int = 7, block_by
             items = np.concatenate([np.zeros(0, np.uint64), *(_unpack(x, np.uint64) for x in rows["items"])])
             value = np.concatenate([np.zeros(0, np.int64), *(_unpack(x, np.int64) for x in rows["value"])])
             own, first = np.unique(items, return_index=True)
-            return own, value[first]
+            return pd.Index(own), value[first]
 
         (strings, bits), (hashed, seen) = lookup(given[string]), lookup(given[~string])
-        logp = bits / -float(1 << 30)
+        logp = bits / -float(1 << 24)
         low = np.log10(1 / (total + distinct + 1))
         for lo, hi in _chunks(texts):
-            pairs = _Pairs([_tokens(t) for t in texts["body"].iloc[lo:hi]])
-            stops = np.cumsum(pairs.lengths)
-            per_pair = np.add.reduceat(logp[np.searchsorted(strings, pairs.grams)], stops - pairs.lengths)
-            words = _hashes(pairs.words).view(np.uint64)
-            c = np.concatenate((seen[np.searchsorted(hashed, words)], [0.0, float(n_train)]))[pairs.tokens]
-            begins = np.cumsum(pairs.sizes) - pairs.sizes
-            rows["n_tokens"] += pairs.sizes.tolist()
-            rows["n_known"] += np.add.reduceat((c > 0).astype(np.int64), begins).tolist()
-            rows["base_score"] += (np.add.reduceat(np.log10(c + 1), begins) + low * pairs.sizes).tolist()
-            rows["score"] += (np.add.reduceat(per_pair[pairs.codes], begins) * np.log10(2)).tolist()
-            rows["bytes"] += np.add.reduceat(pairs.lengths[pairs.codes], begins).tolist()
+            plain = [_plain(t) for t in texts["body"].iloc[lo:hi]]
+            grams, sizes = _grams(plain)
+            words, n = word_hashes(plain)
+            c, ends = seen[hashed.get_indexer(words)].astype(float), n_train
+            own = np.repeat(np.arange(hi - lo), n)
+            rows["n_tokens"] += (n + 1).tolist()
+            rows["n_known"] += (np.bincount(own, weights=c > 0, minlength=hi - lo).astype(np.int64) + (ends > 0)).tolist()
+            rows["base_score"] += (np.bincount(own, weights=np.log10(c + 1), minlength=hi - lo) + np.log10(ends + 1) + low * (n + 1)).tolist()
+            rows["score"] += (np.add.reduceat(logp[strings.get_indexer(grams)], np.cumsum(sizes) - sizes) * np.log10(2)).tolist()
+            rows["bytes"] += sizes.tolist()
         return pd.DataFrame({"key": texts["key"].array, "out": texts["out"].array} | rows)
 
     values = item_values(dealt)
