@@ -246,6 +246,61 @@ def select_filter(spark, sf_dir):
     return op.attach().select("t", "event_type", "v")
 
 
+def _searched(spark, sf_dir, cells: dict[str, object], output: tuple[str, str], key: str = "event_type") -> DataFrame:
+    """A sheet whose windows are searched, with X the value, K the property and ASK half of it."""
+    ev = events(spark, sf_dir).select("t", key, F.col("value").cast("double").alias("x"), "k", F.expr("cast(k div 2 as int)").alias("ask"))
+    reads = {c: a for c, a in {"X": "x", "K": "k", "ASK": "ask"}.items() if c in str(cells)}
+    return SheetOperator(SheetSpec(cells), {"e": InputMap(ev, reads, key=key)}, {"v": output}, key).attach().select("t", key, "v")
+
+
+@query(_LARGE.replace("select event_id, cast(list_sort", "select t, event_type, cast(list_sort"))
+def sheet_large(spark, sf_dir):
+    return _searched(spark, sf_dir, {"V": '=LARGE(WINDOW(X,"1 day"),2)'}, ("V", "double"))
+
+
+@query(f"with {_EV}, l as (select t, event_type, k // 2 as ask, list(k) over (partition by event_type order by t range between {W7 - 1} preceding and current row) as held from ev) select t, event_type, cast(nullif(coalesce(list_position(held, ask), 0), 0) as bigint) as v from l")
+def sheet_match(spark, sf_dir):
+    return _searched(spark, sf_dir, {"V": f'=MATCH(ASK,WINDOW(K,"{WEEK}"),0)'}, ("V", "long"))
+
+
+@query(f"with {_EV}, l as (select t, event_type, list(k) over (partition by event_type order by t range between {W7 - 1} preceding and current row) as held from ev) select t, event_type, cast(case when len(held) > 1 then held[-2] end as bigint) as v from l")
+def sheet_index(spark, sf_dir):
+    """The last but one of the window."""
+    return _searched(spark, sf_dir, {"N": f'=COUNT(WINDOW(K,"{WEEK}"))', "V": f'=INDEX(WINDOW(K,"{WEEK}"),N-1)'}, ("V", "long"))
+
+
+@query(f"with {_EV}, w as (select *, k // 2 as ask from ev) select a.t, a.event_type, (select count(*) from w b where b.event_type = a.event_type and b.t <= a.t and b.t > a.t - {W7} and b.k = a.ask) as v from w a")
+def sheet_countif_cell(spark, sf_dir):
+    return _searched(spark, sf_dir, {"V": f'=COUNTIF(WINDOW(K,"{WEEK}"),ASK)'}, ("V", "long"))
+
+
+@query(f"with {_EV} select t, user_id, coalesce(t - lag(t) over (partition by user_id, k order by t) >= {W7}, true) as v from ev")
+def sheet_unique(spark, sf_dir):
+    """Whether the newest value of the window occurs once: its count, found through INDEX at the window's COUNT, is one."""
+    w = f'WINDOW(K,"{WEEK}")'
+    return _searched(spark, sf_dir, {"N": f"=COUNT({w})", "NEW": f"=INDEX({w},N)", "C": f"=COUNTIF({w},NEW)", "V": "=C=1"}, ("V", "boolean"), "user_id")
+
+
+_CHANNELS = f"with {_EV}, m as (select min(top) as least from (select max(t) as top from ev group by event_type))"
+
+
+@query(_CHANNELS + " select event_id, t from ev, m where t <= least")
+def merge_queue(spark, sf_dir):
+    """What queues of one channel a type have released when the input stops."""
+    return merge.ordered_merge(events(spark, sf_dir), mode="queue", channel=F.col("event_type")).select("event_id", "t")
+
+
+@query(_CHANNELS + " select event_id, t from ev, m where t > least")
+def merge_held_back(spark, sf_dir):
+    return merge.held_back(events(spark, sf_dir), channel=F.col("event_type")).select("event_id", "t")
+
+
+@query(f"with {_EV} select event_id, t from ev")
+def merge_flush(spark, sf_dir):
+    """Idle channels hold nothing back."""
+    return merge.ordered_merge(events(spark, sf_dir), mode="flush", channel=F.col("event_type")).select("event_id", "t")
+
+
 @query(f"with {_EV} select t, event_type, cast(coalesce(lag(value) over (partition by event_type order by t), -1) as double) as was from ev")
 def pre_lag(spark, sf_dir):
     op = SheetOperator(SheetSpec({"P": "=PRE(X,X,-1)"}), {"e": InputMap(events(spark, sf_dir), {"X": "value"}, key="event_type")}, {"was": ("P", "double")}, "event_type")
@@ -364,7 +419,11 @@ _ENTRIES = ", ".join(f"case when v_{x} is not null then {{'a': -v_{x}, 'l': '{x}
 
 @query(f"with {_AVG}, c as (select t, {_LATEST} from avgs), r as (select t, list_sort(list_filter([{_ENTRIES}], lambda z: z is not null)) as r from c) select t, r[1].l as lang1, r[2].l as lang2, r[3].l as lang3, round(-r[1].a, 6) as avg1, round(-r[2].a, 6) as avg2, round(-r[3].a, 6) as avg3 from r")
 def verbose_lang_topk(spark, sf_dir):
-    return sheets.top_languages(sheets.verbose_lang(sheets.tweets(spark, sf_dir)).attach(), LANGS)
+    tweets = sheets.tweets(spark, sf_dir)
+    langs = [r["lang"] for r in tweets.filter("lang is not null").select("lang").distinct().orderBy("lang").limit(1001).collect()]
+    if len(langs) > 1000:
+        raise ValueError("one column a language: over 1000 are too many")
+    return sheets.top_languages(sheets.verbose_lang(tweets).attach(), langs)
 
 
 @query(f"""with {_AVG}, h as (select t, list(avg_len) over w as a, list(lang) over w as l from avgs window w as (order by t range between 299999999 preceding and current row)),
@@ -605,6 +664,17 @@ def stream_vwap(spark, sf_dir):
     return _rounded(spark.read.schema(out.schema).parquet(path).select("t", "sym", "seller", "vwap", "bargain"), "vwap", digits=9)
 
 
+@query(f"""with {_EV} select t, event_type, v from (select *, cast(last_value(case when event_id % 4 <> 0 then value end ignore nulls) over (partition by event_type order by t rows between unbounded preceding and current row) as double) as v from ev) where event_id % 4 = 0""")
+def stream_punctuation(spark, sf_dir):
+    """On a stream: three of four events set the cell, the fourth makes the sheet fire."""
+    ev = _stream_events(spark, sf_dir).select("event_id", "t", "event_type", "value", F.lit(1).alias("go"))
+    inputs = {"e": InputMap(ev.filter("event_id % 4 <> 0"), {"X": "value"}, key="event_type"), "p": InputMap(ev.filter("event_id % 4 = 0"), {"GO": "go"}, key="event_type")}
+    op = SheetOperator(SheetSpec({"V": "=X", "G": "=GO"}), inputs, {"v": ("V", "double"), "g": "G"}, "event_type", fire="punctuation", punct="p")
+    out, path = op.attach(), checkpoint_path(spark, "stream")
+    processor.run_files(out, path, checkpoint_path(spark, "state"))
+    return spark.read.schema(out.schema).parquet(path).select("t", "event_type", "v")
+
+
 @query("select 1 as one where false")
 def universal_time_violations(spark, sf_dir):
     """Times that two tuples of the log share: none."""
@@ -658,8 +728,11 @@ def slow_window_sum(spark, sf_dir):
 @query(_vwap_sql(width_micros(300)))
 def sheet_per_key(spark, sf_dir):
     """One copy of the sheet for every symbol."""
-    op = sheets.vwap(*sheets.trades_and_quotes(spark, sf_dir), width=300)
-    out = spread.sheet_per_key(op, ["click", "error", "purchase", "signup", "view"])
+    trades, quotes = sheets.trades_and_quotes(spark, sf_dir)
+    keys = [r["sym"] for r in trades.select("sym").union(quotes.select("sym")).distinct().orderBy("sym").limit(101).collect()]
+    if len(keys) > 100:
+        raise ValueError("this baseline has one plan a key: over 100 are too many")
+    out = spread.sheet_per_key(sheets.vwap(trades, quotes, width=300), keys)
     return _rounded(out.select("t", "sym", "seller", "vwap", "bargain"), "vwap", digits=9)
 
 

@@ -17,16 +17,26 @@ def hash_split(df: DataFrame, key: str, channels: int) -> DataFrame:
 def ordered_merge(df: DataFrame, t: str = "t", mode: str = "batch", channel: Column | None = None) -> DataFrame:
     """Rows of all partitions in time order.
 
-    ``batch``: a range exchange and a sort.  ``queue``: only rows up to the least
-    high-water mark of all channels, as queues release them.  ``flush``: as ``queue``,
-    with idle channels counted as having reached the greatest time seen.
+    ``batch``: a range exchange and a sort; the way for a finished input, where all rows
+    come out.  ``queue``: only rows up to the least high-water mark of all channels, as
+    queues release them; ``held_back`` has the rest.  ``flush``: as ``queue``, with idle
+    channels counted as having reached the greatest time seen, so nothing is held back.
     """
     if mode == "batch":
         return df.orderBy(t)
+    return _levelled(df, t, mode, channel).filter(F.col(t) <= F.col("_level")).drop("_c", "_level").orderBy(t)
+
+
+def held_back(df: DataFrame, t: str = "t", channel: Column | None = None) -> DataFrame:
+    """Rows that queues still hold: those above the least high-water mark of all channels."""
+    return _levelled(df, t, "queue", channel).filter(F.col(t) > F.col("_level")).drop("_c", "_level")
+
+
+def _levelled(df: DataFrame, t: str, mode: str, channel: Column | None) -> DataFrame:
     marked = df.withColumn("_c", channel if channel is not None else F.spark_partition_id())
     tops = marked.groupBy("_c").agg(F.max(t).alias("_top"))
     level = tops.agg((F.min if mode == "queue" else F.max)("_top").alias("_level"))
-    return marked.crossJoin(F.broadcast(level)).filter(F.col(t) <= F.col("_level")).drop("_c", "_level").orderBy(t)
+    return marked.crossJoin(F.broadcast(level))  # one row
 
 
 class MergeQueues:

@@ -16,25 +16,71 @@ def running_sum(df: DataFrame, step: Column, key: list[str], out: str, init: obj
     return df.withColumn(out, F.sum(step).over(Window.partitionBy(*key).orderBy(t).rowsBetween(Window.unboundedPreceding, 0)) + F.lit(init))
 
 
-def _fold_slice(t: str, a: str, b: str) -> Column:
-    """Composition of a slice's maps x -> a x + b in time order."""
-    rows = F.array_sort(F.collect_list(F.struct(t, a, b)))
-    return F.aggregate(rows, F.struct(F.lit(1.0).alias("a"), F.lit(0.0).alias("b")), lambda s, r: F.struct((r[a] * s["a"]).alias("a"), (r[a] * s["b"] + r[b]).alias("b")))
+def _runs(df: DataFrame, group: list[str], columns: list[str], out: str, start: Callable, step: Callable) -> DataFrame:
+    """``df``, sorted by group within its partitions, with a double column that a loop over the rows gives; other columns pass untouched.
+
+    ``start`` (values of the row) gives the state before a group's first row, ``step``
+    (state, values of the row) the next one.
+    """
+    ship(df.sparkSession)
+    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields)
+
+    def run(parts):
+        import pyarrow as pa
+
+        now, state = object(), None
+        for part in parts:
+            names = part.schema.names
+            groups = zip(*(part.column(names.index(c)).to_pylist() for c in group), strict=True)
+            found = []
+            for own, *row in zip(groups, *(part.column(names.index(c)).to_pylist() for c in columns), strict=True):
+                if own != now:
+                    now, state = own, start(*row)
+                state = step(state, *row)
+                found.append(state)
+            yield pa.RecordBatch.from_arrays([*part.columns, pa.array(found, pa.float64())], names=[*names, out])
+
+    return df.mapInArrow(run, f"{fields}, `{out}` double")
+
+
+def slice_maps(df: DataFrame, a: str, b: str, group: list[str], t: str) -> DataFrame:
+    """Rows (group, _a, _b): the composition of a group's maps x -> a x + b in time order; ``df`` is sorted within its partitions."""
+    kinds = ", ".join(f"`{c}` {df.schema[c].dataType.simpleString()}" for c in group)
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        now, slope, offset, rows = None, 1.0, 0.0, []
+        for f in frames:
+            for own, x, y in zip(zip(*(f[c] for c in group), strict=True), f[a], f[b], strict=True):
+                if own != now:
+                    if now is not None:
+                        rows.append((*now, slope, offset))
+                    now, slope, offset = own, 1.0, 0.0
+                slope, offset = x * slope, x * offset + y
+            yield pd.DataFrame(rows, columns=[*group, "_a", "_b"])
+            rows = []
+        if now is not None:
+            yield pd.DataFrame([(*now, slope, offset)], columns=[*group, "_a", "_b"])
+
+    return df.select(*group, F.col(a).cast("double").alias(a), F.col(b).cast("double").alias(b)).mapInPandas(run, f"{kinds}, _a double, _b double")
 
 
 def affine_scan(df: DataFrame, a: str, b: str, x0: float, key: list[str], out: str, slice_us: int, t: str = "t") -> DataFrame:
-    """x = a * previous x + b with a and b independent of x.
+    """x = a * previous x + b with a and b independent of x; keys, a and b without nulls.
 
     Slices of time are composed by themselves, the compositions of a key's slices are
-    applied in order (one row a slice), and each slice runs on from its start value.
+    applied in order (one row a slice), and each slice runs on from its start value: two
+    linear passes over the rows, in as many tasks as there are slices, and one over the slices.
     """
+    ship(df.sparkSession)
+    group = [*key, "_s"]
     rows = df.withColumn("_s", F.expr(f"`{t}` div {slice_us}L"))
-    maps = rows.groupBy(*key, "_s").agg(_fold_slice(t, a, b).alias("m"))
-    begun = F.aggregate(F.array_sort(F.collect_list(F.struct("_s", "m")).over(Window.partitionBy(*key).orderBy("_s").rowsBetween(Window.unboundedPreceding, -1))), F.lit(float(x0)), lambda x, r: r["m"]["a"] * x + r["m"]["b"])
-    starts = maps.withColumn("_x0", begun).drop("m")
-    steps = F.array_sort(F.collect_list(F.struct(t, a, b)).over(Window.partitionBy(*key, "_s").orderBy(t).rowsBetween(Window.unboundedPreceding, 0)))
-    run = rows.withColumn("_steps", steps).join(starts, [*key, "_s"])
-    return run.withColumn(out, F.aggregate("_steps", F.col("_x0"), lambda x, r: r[a] * x + r[b])).drop("_steps", "_x0", "_s")
+    maps = slice_maps(rows.repartition(*group).sortWithinPartitions(*group, t), a, b, group, t)
+    ends = _runs(maps.repartition(*[F.col(k) for k in key]).sortWithinPartitions(*group), key, ["_a", "_b"], "_end", lambda *_: float(x0), lambda x, m, c: m * x + c)
+    begun = F.coalesce(F.lag("_end").over(Window.partitionBy(*key).orderBy("_s")), F.lit(float(x0)))
+    starts = ends.select(*group, begun.alias("_x0"))
+    ordered = rows.withColumns({"_pa": F.col(a).cast("double"), "_pb": F.col(b).cast("double")}).join(starts, group).repartition(*group).sortWithinPartitions(*group, t)
+    run = _runs(ordered, group, ["_x0", "_pa", "_pb"], out, lambda begin, *_: begin, lambda x, _, m, c: m * x + c)
+    return run.select(*df.columns, out)
 
 
 def affine_stream(df: DataFrame, a: str, b: str, x0: float, key: list[str], out: str, t: str = "t") -> DataFrame:

@@ -15,7 +15,7 @@ from ..functions.library import Err
 from ..plans import passes
 from ..plans.lower import Lowering
 from ..plans.semantics import SheetInstance
-from ..plans.sheet import InputCell, SheetIR, SheetSpec, build_ir
+from ..plans.sheet import Agg, Const, InputCell, SheetIR, SheetSpec, Win, build_ir
 from ..shipping import ship
 from .timeman import epochs, micros
 
@@ -38,6 +38,9 @@ class SheetOperator:
     result; every input then needs a key of the same type, or none does.  strategy:
     ``auto``, ``delta``, ``frame`` (non-incremental) or ``fold`` (Python state per key).
     fire: ``tuple``, or ``punctuation`` with ``punct`` naming the input whose rows fire.
+    On streams rows wait for ``slack`` (an interval) and late rows are left out, or come
+    out flagged as ``late`` with ``with_late``, for a log of their own; a stream has no
+    ``order`` beyond that of its micro-batches.
     """
 
     sheet: SheetSpec
@@ -50,6 +53,8 @@ class SheetOperator:
     channels: int | None = None
     order: bool = False
     with_ticks: bool = False
+    slack: str | None = None
+    with_late: bool = False
     _ir: SheetIR | None = field(default=None, repr=False)
 
     def __post_init__(self) -> None:
@@ -85,6 +90,10 @@ class SheetOperator:
             raise SheetError(f"keys differ in type: {sorted(kinds)}")
         if self.fire not in ("tuple", "punctuation"):
             raise SheetError(self.fire)
+        if self.fire == "punctuation" and self.punct not in self.inputs:
+            raise SheetError(f"no input {self.punct} to fire the sheet")
+        if self.order and any(i.df.isStreaming for i in self.inputs.values()):
+            raise SheetError("a stream has no order beyond its micro-batches")
 
     @property
     def ir(self) -> SheetIR:
@@ -114,6 +123,12 @@ class SheetOperator:
     def needs_fold(self) -> bool:
         return bool(passes.feedback(self.ir)) or self.strategy == "fold"
 
+    def searches(self) -> bool:
+        """Whether time windows are searched (LARGE, SMALL, INDEX, MATCH, COUNTIF of a cell), which columns can only do by a list for every row."""
+        nodes = self.ir.nodes.values()
+        timed = [n for n in nodes if isinstance(n, Agg) and isinstance(self.ir.nodes[n.win], Win)]
+        return any(n.kind in ("LARGE", "SMALL", "INDEX", "MATCH") or n.kind == "COUNTIF" and not isinstance(n.args[0], Const) for n in timed)
+
     def cells_table(self) -> DataFrame:
         """Values and ticks of all output cells on every row of the log."""
         log = self.punctuated() if self.fire == "punctuation" else self.log()
@@ -122,6 +137,10 @@ class SheetOperator:
         low = Lowering(self.ir, log, [self.key], self.strategy, single=len(self.inputs) == 1)
         df = low.run()
         values = [low.val(c).v.alias(f"v_{n}") for n, (c, _) in self.outputs.items()]
+        if self.strategy == "auto" and self.searches():
+            kinds = [f.dataType.simpleString() for f in df.select(*values).schema.fields]
+            if set(kinds) <= {"int", "bigint", "double", "string", "boolean"}:
+                return self.fold(log, kinds)  # the instance keeps an order-statistics tree and places of values: O(log W) a row
         return df.select(self.key, "t", "src", *values, *[low.tick(c).alias(f"t_{n}") for n, (c, _) in self.outputs.items()])
 
     def punctuated(self) -> DataFrame:
@@ -136,15 +155,15 @@ class SheetOperator:
         # setters take effect just before the punctuation that follows them
         return held.select(self.key, F.when(F.col("src") == self.punct, F.col("_fire")).otherwise(F.col("t")).alias("t"), "src", *[F.col(f"`{c}`") for c in columns])
 
-    def fold(self, log: DataFrame) -> DataFrame:
-        """General feedback: rows stream through one instance a key, sorted within partitions; a task holds one instance."""
+    def fold(self, log: DataFrame, kinds: list[str] | None = None) -> DataFrame:
+        """Feedback and searched windows: rows stream through one instance a key, sorted within partitions; a task holds one instance."""
         ship(log.sparkSession)
         ir, key = self.ir, self.key
         cells = {n: {c: f"{n}:{c}" for c, x in ir.nodes.items() if isinstance(x, InputCell) and x.stream == n} for n in self.inputs}
         outputs = list(self.outputs.items())
-        kinds = [kind or "double" for _, (_, kind) in outputs]
+        kinds = kinds or [kind or "double" for _, (_, kind) in outputs]
         schema = f"{key} {log.schema[key].dataType.simpleString()}, t long, src string, " + ", ".join([f"v_{n} {k}" for (n, _), k in zip(outputs, kinds, strict=True)] + [f"t_{n} boolean" for n, _ in outputs])
-        numeric = [k not in ("string", "boolean") for k in kinds]
+        convert = [_CONVERT.get(k, float) for k in kinds]
         whole = {f.name for f in log.schema.fields if isinstance(f.dataType, T.IntegralType)}
 
         def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -158,9 +177,9 @@ class SheetOperator:
                     sheet.set(src, {c: _plain(columns[a][i], a in whole) for c, a in cells[src].items()})
                     now = sheet.compute(t)
                     values = [sheet.values.get(c) for _, (c, _) in outputs]
-                    values = [None if isinstance(v, Err) or v is None else float(v) if num else v for v, num in zip(values, numeric, strict=True)]
+                    values = [None if isinstance(v, Err) or v is None else f(v) for v, f in zip(values, convert, strict=True)]
                     rows.append((g, t, src, *values, *[c in now for _, (c, _) in outputs]))
-                yield pd.DataFrame(rows, columns=[key, "t", "src", *[f"v_{n}" for n, _ in outputs], *[f"t_{n}" for n, _ in outputs]])
+                yield pd.DataFrame(rows, columns=[key, "t", "src", *[f"v_{n}" for n, _ in outputs], *[f"t_{n}" for n, _ in outputs]], dtype=object)
 
         return log.repartition(key).sortWithinPartitions(key, "t").mapInPandas(run, schema)
 
@@ -169,7 +188,7 @@ class SheetOperator:
         if any(i.df.isStreaming for i in self.inputs.values()):
             from ..streaming.processor import attach_stream
 
-            return attach_stream(self)
+            return attach_stream(self, self.slack, self.with_late)
         df = self.cells_table()
         ticks: Column = F.lit(False)
         for n in self.outputs:
@@ -199,6 +218,10 @@ class SheetOperator:
         return SheetOperator(self.sheet, cut, self.outputs, self.partition_by, self.strategy).attach().filter((F.col("t") > low) & (F.col("t") <= high))
 
 
+#: How values become those of a column type; others become doubles.
+_CONVERT = {"string": lambda v: v, "boolean": lambda v: v, "bigint": int, "int": int}
+
+
 def _plain(x: object, whole: bool) -> object:
     """Missing values of a pandas column as absent, whole numbers as such: a null makes floats of them."""
     return None if x is None or (isinstance(x, float) and x != x) else int(x) if whole else x

@@ -15,7 +15,7 @@ def micros(df: DataFrame, time: str) -> Column:
     return F.col(time).cast("long")
 
 
-def time_violations(df: DataFrame, t: str = "t", slice_us: int = 3_600_000_000) -> DataFrame:
+def time_violations(df: DataFrame, t: str = "t") -> DataFrame:
     """Timestamps that occur more than once; empty where universal time holds.  One partial aggregation, no sort."""
     return df.groupBy(t).agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
 
@@ -48,7 +48,7 @@ def split_late(df: DataFrame, arrival: str, t: str, slack: int) -> tuple[DataFra
 
 
 class UniversalTime:
-    """Modes: ``assert`` (take times as they are), ``inject`` (make them unique), ``reorder`` (drop and log what is too late)."""
+    """Modes: ``assert`` (times must be unique, else ValueError), ``inject`` (make them unique), ``reorder`` (drop and log what is too late)."""
 
     def __init__(self, mode: str = "assert", slack: int = 0, tie_break: list[str] | None = None):
         if mode not in ("assert", "inject", "reorder"):
@@ -59,9 +59,11 @@ class UniversalTime:
         """The rows with ``t``, and the late log (None but for ``reorder``)."""
         with_t = df.withColumn("t", micros(df, time))
         if self.mode == "inject":
-            return inject_time(with_t.drop("t"), micros(df, time), [F.col(c) for c in self.tie_break or df.columns]), None
+            return inject_time(with_t, F.col("t"), [F.col(c) for c in self.tie_break or df.columns]), None
         if self.mode == "reorder":
             return split_late(with_t, arrival or "t", "t", self.slack)
+        if not with_t.isStreaming and (shared := time_violations(with_t).limit(1).collect()):
+            raise ValueError(f"{shared[0]['n']} rows have the time {shared[0]['t']}")
         return with_t, None
 
 

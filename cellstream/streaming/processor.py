@@ -2,7 +2,8 @@
 
 Within a micro-batch the rows of a key are taken in time order.  A row that is not newer
 than what its key has already seen is late: it is not computed but comes out flagged.
-With ``slack`` rows wait in state until the watermark has passed them.
+With ``slack`` rows wait in state until the watermark has passed them.  If punctuation
+fires the sheet, the last row of every other input waits in state for the next one.
 """
 
 from __future__ import annotations
@@ -31,41 +32,54 @@ def attach_stream(op, slack: str | None = None, with_late: bool = False) -> Data
     kinds = [kind or "double" for _, (_, kind) in outputs]
     numeric = [k not in ("string", "boolean") for k in kinds]
     key_type = log.schema[key].dataType.simpleString()
-    schema = f"{key} {key_type}, t long, late boolean, " + ", ".join(f"{n} {k}" for (n, _), k in zip(outputs, kinds, strict=True))
+    flags = [f"t_{n}" for n, _ in outputs] if op.with_ticks else []
+    schema = f"{key} {key_type}, t long, late boolean, " + ", ".join([f"{n} {k}" for (n, _), k in zip(outputs, kinds, strict=True)] + [f"{f} boolean" for f in flags])
+    punct = op.punct if op.fire == "punctuation" else None
     waits = slack is not None
     if waits:
         log = log.withColumn("_at", F.timestamp_micros("t")).withWatermark("_at", slack)
 
     def run(group: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        sheet, last, held = pickle.loads(state.get[0]) if state.exists else (SheetInstance(ir), None, [])
+        sheet, last, held, waiting = pickle.loads(state.get[0]) if state.exists else (SheetInstance(ir), None, [], {})
         for frame in frames:
             held += [tuple(r) for r in frame[["t", "src", *columns]].itertuples(index=False)]
         level = state.getCurrentWatermarkMs() * 1000 if waits else None
         ready = sorted((r for r in held if level is None or r[0] <= level), key=lambda r: r[0])
         held = [r for r in held if level is not None and r[0] > level]
         rows = []
+
+        def feed(t: int, src: str, values: list) -> set:
+            by = dict(zip(columns, values, strict=True))
+            sheet.set(src, {c: None if pd.isna(by[a]) else int(by[a]) if a in whole else by[a] for c, a in cells[src].items()})
+            return sheet.compute(t)
+
         for t, src, *values in ready:
             if last is not None and t <= last:
-                rows.append((*group, t, True, *[None] * len(outputs)))
+                rows.append((*group, t, True, *[None] * (len(outputs) + len(flags))))
                 continue
             last = t
-            by = dict(zip(columns, values, strict=True))
-            sheet.set(src, {c: None if pd.isna(by[a]) else int(by[a]) if a in whole else by[a] for c, a in cells[src].items()})
-            now = sheet.compute(t)
-            if not any(c in now for _, (c, _) in outputs):
+            if punct is not None and src != punct:
+                waiting[src] = t, values
+                continue
+            for name, (at, own) in sorted(waiting.items(), key=lambda w: w[1][0]):
+                feed(at, name, own)
+            waiting = {}
+            now = feed(t, src, values)
+            if punct is None and not any(c in now for _, (c, _) in outputs):
                 continue
             got = [sheet.values.get(c) for _, (c, _) in outputs]
-            rows.append((*group, t, False, *[None if v is None or isinstance(v, Err) else float(v) if num else v for v, num in zip(got, numeric, strict=True)]))
-        state.update((pickle.dumps((sheet, last, held)),))
+            ticks = [c in now for _, (c, _) in outputs] if flags else []
+            rows.append((*group, t, False, *[None if v is None or isinstance(v, Err) else float(v) if num else v for v, num in zip(got, numeric, strict=True)], *ticks))
+        state.update((pickle.dumps((sheet, last, held, waiting)),))
         if waits and held:
             state.setTimeoutTimestamp(max(int(min(r[0] for r in held) / 1000) + 1, state.getCurrentWatermarkMs() + 1))
-        yield pd.DataFrame(rows, columns=[key, "t", "late", *[n for n, _ in outputs]])
+        yield pd.DataFrame(rows, columns=[key, "t", "late", *[n for n, _ in outputs], *flags])
 
     whole = {f.name for f in log.schema.fields if isinstance(f.dataType, T.IntegralType)}  # pandas makes floats of those with nulls
     columns = [c for c in log.columns if c not in (key, "t", "src", "_at")]
     timeout = GroupStateTimeout.EventTimeTimeout if waits else GroupStateTimeout.NoTimeout
     out = log.groupBy(key).applyInPandasWithState(run, schema, "state binary", "append", timeout)
-    typed = out.select(*([key] if op.partition_by else []), "t", *(["late"] if with_late else []), *[n for n, _ in outputs], *([] if with_late else ["late"]))
+    typed = out.select(*([key] if op.partition_by else []), "t", *(["late"] if with_late else []), *[n for n, _ in outputs], *flags, *([] if with_late else ["late"]))
     return typed if with_late else typed.filter("not late").drop("late")
 
 

@@ -5,6 +5,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
+from cellstream.functions.formula import SheetError
 from cellstream.operators.sheet_operator import InputMap, SheetOperator
 from cellstream.plans.semantics import Denotation, Err, Interpreter, OrderTree, SheetInstance
 from cellstream.plans.sheet import InputCell, SheetSpec, build_ir
@@ -180,3 +181,68 @@ def test_empty_inputs(spark):
     empty = spark.createDataFrame([], "t long, k string, a int, b int")
     op = SheetOperator(SheetSpec(SHEETS["vwap"][0] | {"Y": "=X+1"}), {"tr": InputMap(empty, {"A": "a", "B": "b"}, key="k")}, {"x": "X", "y": "Y"}, "k")
     assert op.attach().count() == 0
+
+
+def test_planted_violations_are_found(spark):
+    from cellstream.operators import merge, timeman
+
+    df = spark.createDataFrame([(1, "a", 1), (2, "a", 2), (2, "b", 3), (3, "b", 4)], "t long, k string, x long")
+    assert [(r["t"], r["n"]) for r in merge.order_violations(df).collect()] == [(2, 2)]
+    assert [r["t"] for r in merge.isolation_violations(df, "k").collect()] == [2]
+    edited = df.withColumn("x", F.when(F.col("t") == 3, 9).otherwise(F.col("x")))
+    assert merge.spatial_difference(df, edited, "k", "a").count() == 2 and merge.spatial_difference(df, edited, "k", "b").count() == 0
+    assert merge.check_incremental(lambda d: d.select("t", "x"), df, "t", 2).count() == 0
+    assert merge.check_incremental(lambda d: d.groupBy().agg(F.max("t").alias("t"), F.max("x").alias("x")), df, "t", 2).count() == 1
+    with pytest.raises(ValueError):
+        timeman.UniversalTime("assert").apply(df, "t")
+    assert timeman.UniversalTime("assert").apply(df.filter("k = 'a'"), "t")[0].count() == 2
+    assert timeman.UniversalTime("inject", tie_break=["k"]).apply(df.withColumn("t", F.col("t") * 1000), "t")[0].select("t").distinct().count() == 4
+
+
+def test_affine_scan_is_linear_and_right(spark):
+    import random
+
+    from cellstream.operators.recurrence import affine_scan
+
+    r = random.Random(6)
+    rows = [(t, k, r.uniform(-1, 1), r.uniform(-5, 5), None if t % 3 else t) for k in ("a", "b") for t in sorted(r.sample(range(200_000), 9000))]
+    got = {(x["k"], x["t"]): x for x in affine_scan(spark.createDataFrame(rows, "t long, k string, a double, b double, other long"), "a", "b", 2.0, ["k"], "x", 70_000).collect()}
+    for k in ("a", "b"):
+        x = 2.0
+        for t, _, a, b, other in (row for row in rows if row[1] == k):
+            x = a * x + b
+            assert got[k, t]["x"] == pytest.approx(x, abs=1e-9) and got[k, t]["other"] == other
+    assert len(got) == len(rows)
+
+
+def test_streams_take_punctuation_ticks_and_late_rows(spark, tmp_path):
+    from cellstream.sources.files import replay
+    from cellstream.streaming.processor import run_files
+
+    rows = [(t, ("u", "v")[t % 2], t * 1.5, t % 5 == 0) for t in range(1, 60)]
+    df = spark.createDataFrame(rows, "t long, k string, x double, go boolean")
+
+    def make(d, **options):
+        inputs = {"e": InputMap(d.filter("not go"), {"X": "x"}, key="k"), "p": InputMap(d.filter("go"), {"GO": "go"}, key="k")}
+        return SheetOperator(SheetSpec({"S": '=SUM(WINDOW(X,20))', "G": "=GO"}), inputs, {"s": ("S", "double"), "g": ("G", "boolean")}, "k", with_ticks=True, **options)
+
+    for options in ({"fire": "punctuation", "punct": "p"}, {}):
+        want = sorted(tuple(r) for r in make(df, **options).attach().collect())
+        for batches in (1, 4):
+            at = f"{len(options)}-{batches}"
+            src, out = str(tmp_path / f"in{at}"), str(tmp_path / f"out{at}")
+            replay(df, "t", src, batches)
+            stream = spark.readStream.schema(df.schema).option("maxFilesPerTrigger", 100).parquet(src)
+            run_files(make(stream, **options, with_late=True).attach(), out, str(tmp_path / f"c{at}"), str(tmp_path / f"late{at}"))
+            assert sorted(tuple(r) for r in spark.read.parquet(out).collect()) == want
+    with pytest.raises(SheetError):
+        make(stream, order=True)
+    with pytest.raises(SheetError):
+        make(df, fire="punctuation", punct="nothing")
+
+
+def test_sheet_measures_are_as_published_in_the_readme(spark):
+    from cellstream import entries
+
+    got = {r["workload"]: (r["cells"], r["expressions"]) for r in entries.QUERIES["sheet_measures"](spark, "/root/testdata/sf0.001").collect()}
+    assert len(got) == 8 and got["vwap"] == (9, 7) and all(c > 0 and e > 0 for c, e in got.values())
