@@ -267,7 +267,7 @@ class Labeller:
         for at in range(0, len(order), 2048):
             some = order[at : at + 2048]
             probs = forward_backward(scores(some), sizes[some], field.transitions, ends=(start[some], end[some]))
-            np.add.at(totals, owner[some], probs.sum(1))
+            np.add.at(totals, owner[some], probs.sum(1, dtype=np.float64))
             if per_word is not None:
                 for j, c in enumerate(some):
                     i, a = cuts[c]
