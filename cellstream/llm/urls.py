@@ -13,6 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .components import connected_components
+from .skew import join_hot
 from .storage import written
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -62,20 +63,37 @@ def rule_of(rules: list[Rule], host: Column, path: Column) -> Column:
     return out
 
 
+def _without_dots(path: Column) -> Column:
+    """A path without its ``.`` and ``..`` segments; what climbs over the top is left out."""
+    up = lambda acc: F.slice(acc, 1, F.greatest(F.size(acc) - 1, F.lit(1)))
+    step = lambda acc, x: F.when(x == "..", up(acc)).when(x == ".", acc).otherwise(F.concat(acc, F.array(x)))
+    parts = F.split(path, "/")
+    kept = F.aggregate(parts, F.array().cast("array<string>"), step)
+    return F.concat(F.array_join(kept, "/"), F.when(F.element_at(parts, -1).isin(".", ".."), F.lit("/")).otherwise(F.lit("")))
+
+
 def _resolved(base: Column, ref: Column) -> Column:
-    """An absolute target from an absolute or host-relative reference; others tie nothing."""
+    """The absolute target of a reference: whole, by scheme, from the host's top, from the page's directory or its query only.
+
+    Other schemes (``mailto:``) and pages without a host tie nothing.
+    """
     origin = F.regexp_extract(base, r"^((?s:.*?)://[^/?#]*)", 1)
     scheme = F.regexp_extract(base, r"^((?s:.*?):)//", 1)
+    path = F.when(path_of(base) == "", F.lit("/")).otherwise(path_of(base))
     ref = F.trim(ref)
-    return F.when(ref.contains("://"), ref).when(ref.startswith("//") & (scheme != ""), F.concat(scheme, ref)).when(ref.startswith("/") & (origin != ""), F.concat(origin, ref))
+    own, tail = F.regexp_extract(ref, r"^([^?#]*)", 1), F.regexp_extract(ref, r"^[^?#]*((?s:.*))$", 1)
+    placed = F.when(own.startswith("/"), own).otherwise(F.concat(F.regexp_extract(path, r"^((?s:.*)/)[^/]*$", 1), own))
+    inside = F.when(own == "", path).otherwise(_without_dots(placed))
+    local = (origin != "") & (ref != "") & ~ref.rlike(r"^[A-Za-z][A-Za-z0-9+.\-]*:")
+    return F.when(ref.rlike(r"^[^/?#]*://"), ref).when(ref.startswith("//") & (scheme != ""), F.concat(scheme, ref)).when(local, F.concat(origin, inside, tail))
 
 
 def alias_edges(pages: DataFrame, url: str, html: str) -> DataFrame:
     """Edges (src, dst) of canonical links, meta redirects and fragments in ``pages``.
 
     A fragment never reaches the server, so a url is an alias of itself without one.
-    Pages with null url or html, or targets that are neither absolute nor host-relative,
-    give no link edge.
+    Relative targets are resolved against the page's url.  Pages with null url or html,
+    and targets of other schemes, give no link edge.
     """
     tags = pages.select(F.col(url).alias("src"), F.explode(F.regexp_extract_all(F.col(html), F.lit(_TAG), F.lit(0))).alias("tag"))
     href = F.concat(*[F.regexp_extract("tag", _HREF, i) for i in (1, 2, 3)])
@@ -101,7 +119,11 @@ def judge_urls(pages: DataFrame, key: str, url: str, rules: list[Rule], edges: D
     blocked = named.filter(F.col("_hit.verdict") == "block").select("component").distinct().withColumn("_bad", F.lit(True))
     tainted = aliases.join(blocked, "component").select(F.col("node").alias("_alias"), "_bad")
     base = judged(pages.select(F.col(key).alias("_key"), F.col(url).alias("_url")))
-    out = base.join(tainted, F.col("_url") == F.col("_alias"), "left")
+    named = base.filter(F.col("_url").isNotNull())
+    # a url with very many pages is judged once, and its verdict is broadcast to them
+    sizes = named.groupBy("_url").agg(F.count(F.lit(1)).alias("_size"))
+    values = written(sizes.join(tainted, F.col("_url") == F.col("_alias"), "left").select("_url", "_size", "_bad"), "urls")
+    out = join_hot(named, values, "_url", "_size", pages.count()).drop("_size").unionByName(base.filter(F.col("_url").isNull()).withColumn("_bad", F.lit(None).cast("boolean")))
     other = F.when(F.col("_bad"), F.lit("block")).otherwise(F.lit("allow"))
     return out.select(F.col("_key").alias(key), "host", "path", F.col("_hit.rule").alias("rule"), F.coalesce(F.col("_hit.verdict"), other).alias("verdict"))
 
