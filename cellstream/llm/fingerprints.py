@@ -50,21 +50,38 @@ def lexicon_cells(words: DataFrame) -> tuple[Column, int]:
     return every.agg(F.transform(F.array_sort(F.collect_list(held)), lambda c: c["terms"])).scalar(), size
 
 
+def _bucket(base: DataFrame, n: int, rows_per_bucket: int, most_cuts: int = 1000) -> Column:
+    """Number of a key's bucket, ascending with the key; -1 for null."""
+    parts = max(1, min(most_cuts, n // rows_per_bucket))
+    shares = [i / parts for i in range(1, parts)] + [0.0, 1.0]
+    cuts = base.agg(F.percentile_approx("key", shares, 20 * most_cuts)).first()[0] or [0, 0]
+    least, most, cuts = cuts[-2], cuts[-1], sorted(set(cuts[:-2]))
+    longs = lambda values, kind="long": F.array(*[F.lit(str(v)).cast(kind) for v in values]) if values else F.array().cast(f"array<{kind}>")
+    first = let(longs(cuts), lambda c: F.size(F.filter(c, lambda x: x <= F.col("key"))))
+    within = -(-n // (rows_per_bucket * (len(cuts) + 1)))
+    if within <= 1:
+        return F.when(F.col("key").isNull(), F.lit(-1)).otherwise(first).cast("long")
+    lows, tops = [least, *cuts], [*cuts, most + 1]
+    wide = [max(1, (hi - lo) // within) for lo, hi in zip(lows, tops, strict=True)]
+    whole = "decimal(20,0)"  # ids may span more than a long holds
+    step = let(first, lambda i: F.floor((F.col("key").cast(whole) - F.get(longs(lows, whole), i)) / F.get(longs(wide, whole), i)))
+    inside = F.greatest(F.lit(0), F.least(F.lit(within - 1), step.cast("long")))
+    return F.when(F.col("key").isNull(), F.lit(-1)).otherwise(first * within + inside).cast("long")
+
+
 def next_texts(docs: DataFrame, key: str, text: str, rows_per_bucket: int = 2000) -> DataFrame:
     """Rows (key, body, after): the text and that of the next document by descending key, the first's after the last.
 
-    Keys are cut into equal intervals; a bucket is sorted by itself and ends with a guest,
-    the first document of the next bucket that has any.  Texts move once.  Null text
+    Keys are cut at quantiles, and between these into equal intervals where there are very
+    many rows; a bucket is sorted by itself and ends with a guest, the first document of
+    the next bucket that has any.  Texts move once.  Keys are whole numbers; null text
     counts as empty, null keys come last; equal keys follow each other by text hash.
     """
     base = docs.select(F.col(key).cast("long").alias("key"), F.coalesce(F.col(text), F.lit("")).alias("body"))
-    n, least, most = docs.agg(F.count(F.lit(1)), F.min(key), F.max(key)).first()
+    n = docs.count()
     if not n:
         return base.withColumn("after", F.col("body"))
-    least, most = least or 0, most or 0
-    rows_per_bucket = max(rows_per_bucket, -(-n // 1_000_000))  # at most about two million buckets
-    width = max(1, (most - least + 1) * rows_per_bucket // n)
-    bucket = F.coalesce(F.expr(f"(key - {least}L) div {width}L"), F.lit(-1).cast("long"))
+    bucket = _bucket(base, n, max(rows_per_bucket, -(-n // 1_000_000)))  # at most about a million buckets
     order = [F.col("key").desc_nulls_last(), F.xxhash64("body")]
     marked = base.withColumn("bucket", bucket)
     heads = marked.groupBy("bucket").agg(F.max("key").alias("head"))  # one row a bucket
@@ -79,7 +96,7 @@ def next_texts(docs: DataFrame, key: str, text: str, rows_per_bucket: int = 2000
 
 
 def sketch(terms: Column, scales: tuple[int, ...] = SCALES, subsets: int = SUBSETS) -> Column:
-    """Array of scales * subsets strings: four hex digits of the hash of the subset's terms, or dots if it has none.
+    """Array of scales * subsets strings: 16 hex digits of the hash of the subset's terms, or nothing if it has none.
 
     A subset of scale s keeps each term with a chance of 2^-s / ``subsets``; subsets of a
     scale are disjoint.  Which terms a subset keeps depends on the terms' hashes only.
@@ -89,8 +106,8 @@ def sketch(terms: Column, scales: tuple[int, ...] = SCALES, subsets: int = SUBSE
         few = F.sort_array(F.filter(salted, lambda x: x["g"] < subsets))
 
         def cell(few: Column, g: int) -> Column:
-            code = lambda own: F.lower(F.lpad(F.hex(F.xxhash64(own).bitwiseAND(F.lit(0xFFFF))), 4, "0"))
-            return let(F.filter(few, lambda x: x["g"] == g), lambda own: F.when(F.size(own) == 0, F.lit("....")).otherwise(code(own)))
+            code = lambda own: F.lower(F.lpad(F.hex(F.xxhash64(own)), 16, "0"))
+            return let(F.filter(few, lambda x: x["g"] == g), lambda own: F.when(F.size(own) == 0, F.lit("")).otherwise(code(own)))
 
         def cells(few: Column) -> Column:
             return F.array(*[cell(few, g) for g in range(subsets)])
@@ -120,7 +137,7 @@ def likeness(a: Column, b: Column, scales: tuple[int, ...] = SCALES, subsets: in
     stands for a whole text is like nothing else.
     """
     def ratio(x: Column, y: Column, least: int) -> Column:
-        pairs = F.zip_with(x, y, lambda p, q: F.struct((((p != "....") | (q != "....")).cast("int")).alias("f"), ((p == q) & (p != "....")).cast("int").alias("s")))
+        pairs = F.zip_with(x, y, lambda p, q: F.struct((((p != "") | (q != "")).cast("int")).alias("f"), ((p == q) & (p != "")).cast("int").alias("s")))
         total = F.aggregate(pairs, F.struct(F.lit(0).alias("f"), F.lit(0).alias("s")), lambda m, z: F.struct((m["f"] + z["f"]).alias("f"), (m["s"] + z["s"]).alias("s")))
         return let(total, lambda m: F.when(m["f"] >= least, m["s"] / m["f"]))
 
@@ -153,6 +170,6 @@ def fingerprint_documents(docs: DataFrame, key: str, text: str, *, low: float =
     own, other, after = (F.col(f"m.{c}") for c in names)
     return out.select(
         F.col("key").alias(key), "n_chars", "edited_sha256",
-        F.array_join(own, "").alias("fingerprint"), F.array_join(other, "").alias("edited_fingerprint"),
+        F.array_join(own, ".").alias("fingerprint"), F.array_join(other, ".").alias("edited_fingerprint"),
         likeness(own, other).alias("near_edited"), likeness(own, after).alias("near_next"),
     )
