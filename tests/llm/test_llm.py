@@ -449,3 +449,117 @@ def test_pipeline_stages(spark, tmp_path):
         assert now.columns == before.columns
     assert sorted(x["doc_id"] for x in now.collect()) == list(range(40))
     assert {x["doc_id"] for x in corpus_pipeline.run(spark, str(tmp_path)).collect()} == set(range(40))
+
+
+def test_near_duplicates_of_repeated_passages_nulls_and_blocks(spark):
+    """Weighted: occurrences count; small blocks give the same classes; no key and no rows are defined."""
+    r = random.Random(8)
+    base = prose(1, 60).split()
+    texts = []
+    for edits in [0, 1, 2, 3, 4, 6, 8, 10, 12, 14, 16, 18] * 4:
+        w = list(base)
+        for _ in range(edits):
+            w[r.randrange(len(w))] = "x" + str(r.randrange(10**6))
+        texts.append(" ".join(w))
+    texts += ["same line of five words here " * 40, "same line of five words here " * 36, "same line of five words here " * 10]
+    bags = []
+    for t in texts:
+        w = t.split()
+        bags.append(Counter(tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))))
+    root = list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i):
+            if sum((bags[i] & bags[j]).values()) >= 0.8 * sum((bags[i] | bags[j]).values()):
+                a, b = root[i], root[j]
+                root = [min(a, b) if x in (a, b) else x for x in root]
+    small = neardup.near_duplicates(docs(spark, texts), "doc_id", "text", early=1, block=(3, 5))
+    assert [x["class_id"] for x in sorted(small.collect(), key=lambda x: x["doc_id"])] == root
+    odd = docs(spark, texts[:3]).withColumn("doc_id", F.when(F.col("doc_id") < 2, F.col("doc_id")))
+    got = neardup.near_duplicates(odd.union(odd.limit(1)), "doc_id", "text").collect()
+    assert len(got) == 4 and [x["keep"] for x in got if x["doc_id"] is None] == [True]
+    assert neardup.near_duplicates(docs(spark, ["x"]).limit(0), "doc_id", "text").count() == 0
+
+
+def test_long_texts_are_one_chain():
+    import numpy as np
+
+    r = random.Random(5)
+    chain = langid.train([(" ".join(r.choice(v) for _ in range(40)), name) for name, v in (("aa", ["thing", "with", "house"]), ("bb", ["enfant", "eaux", "ouest"])) for _ in range(8)])
+    texts = [" ".join(r.choice(["thing", "eaux", "with", "ouest", "zzz"]) for _ in range(n)) for n in (10_000, 700, 3, 256, 257)] + ["", "12"]
+    short, long = (langid.Labeller(chain, 1000, stretch, 10**7)(texts, "und", True) for stretch in (64, 10**6))
+    for a, b in zip(short, long, strict=True):
+        assert a[0] == b[0] and a[1] == pytest.approx(b[1], abs=1e-5) and a[3] == b[3]
+    assert len(long[0][2]) == 10_000 and np.isclose(long[-1][1], 0)
+
+
+def test_next_texts_for_wide_and_skewed_ids(spark):
+    ids = [-(2**63), 5, 2**63 - 1, 10**15, *range(100, 160), 7, 7, None]
+    rows = spark.createDataFrame([(x, f"text {i}") for i, x in enumerate(ids)], "doc_id long, text string")
+    for per in (3, 10**6):
+        got = {r["body"]: r["after"] for r in fingerprints.next_texts(rows, "doc_id", "text", rows_per_bucket=per).collect()}
+        texts = {f"text {i}": x for i, x in enumerate(ids)}
+        assert len(got) == len(ids)
+        keyed = [t for t in got if texts[t] is not None]
+        assert all(texts[got[t]] is None or texts[got[t]] <= texts[t] or texts[t] == min(x for x in ids if x is not None) for t in keyed)
+        start, seen = "text 2", set()
+        while start not in seen:
+            seen.add(start)
+            start = got[start]
+        assert len(seen) == len(ids)
+
+
+def test_fingerprints_equal_a_plain_i_match(spark):
+    """Lexicon and subsets by plain Python over the same hashes."""
+    texts = [prose(i, 30) for i in range(30)] + [None, "", "only once", prose(3, 30)]
+    rows = docs(spark, texts)
+    n = len({t or "" for t in texts})
+    seen = Counter(w for t in {t or "" for t in texts} for w in set(t.lower().split()))
+    held = {w for w, c in seen.items() if c > 1 and 0.0005 * n < c <= 0.3 * n}
+    got = {r["doc_id"]: r for r in fingerprints.fingerprint_documents(rows, "doc_id", "text", high=0.3).collect()}
+    hashes = {r["w"]: [r["g"][s] for s in range(6)] + [r["h"]] for r in spark.createDataFrame([(w,) for w in held], "w string").select("w", F.xxhash64("w").alias("h"), F.array(*[F.pmod(F.xxhash64(F.xxhash64("w"), F.lit(s)), F.lit(12 << s)) for s in fingerprints.SCALES]).alias("g")).collect()}
+
+    def groups(t):
+        own = {w for w in (t or "").lower().split() if w in held}
+        return [frozenset(w for w in own if hashes[w][i] == g) for i in range(6) for g in range(12)] if own else t or ""
+
+    for i in range(len(texts)):
+        for j in range(i):
+            assert (got[i]["fingerprint"] == got[j]["fingerprint"]) == (groups(texts[i]) == groups(texts[j]))
+        parts = got[i]["fingerprint"].split(".")
+        if not isinstance(groups(texts[i]), str):
+            assert [bool(p) for p in parts] == [bool(g) for g in groups(texts[i])] and {len(p) for p in parts} <= {0, 16}
+
+
+def test_relative_links_and_hot_urls(spark):
+    def resolve(base, ref):
+        return spark.range(1).select(urls._resolved(F.lit(base), F.lit(ref)).alias("u")).first()["u"]
+
+    from urllib.parse import urljoin
+
+    for base in ("http://a.org/b/c/d?q", "http://a.org", "https://a.org/x/"):
+        for ref in ("7", "../en/7", "?id=3", "/top", "//other.org/x", "http://z.org/", "./e", "g/../h", "../../../up", "a/..", "other.html#f"):
+            assert resolve(base, ref) == urljoin(base if base != "http://a.org" else base + "/", ref), (base, ref)
+    assert resolve("http://a.org/x", "mailto:me") is None and resolve("nothing", "7") is None
+    pages = [(i, "http://x.example.com/en/5#a") for i in range(40)] + [(50, None), (51, "http://x.example.com/fr/5"), (52, "http://x.example.com/en/5")]
+    html = {51: '<link rel="canonical" href="../en/5">'}
+    frame = spark.createDataFrame([(i, u, html.get(i)) for i, u in pages], "page_id long, url string, html string")
+    got = {r["page_id"]: r["verdict"] for r in urls.filter_pages(frame, "page_id", "url", "html", [urls.parse_rule("block", "com/en/")]).collect()}
+    assert len(got) == 43 and got[50] == "allow" and got[51] == "block" and got[0] == got[52] == "block"
+    assert urls.filter_pages(frame.limit(0), "page_id", "url", "html", [urls.parse_rule("block", "com/en/")]).count() == 0
+
+
+def test_quality_tells_null_from_empty_language_and_empty_tables(spark):
+    rows = docs(spark, ["the of and " * 40, "12 34 56 78 " * 30] * 2, ["", None] * 2)
+    got = {r["doc_id"]: r["class_distance"] for r in quality.judge_quality(rows, "doc_id", "text", "lang").collect()}
+    assert all(x == pytest.approx(0, abs=1e-6) for x in got.values())  # each language is its own reference
+    assert quality.judge_quality(rows.limit(0), "doc_id", "text", "lang").count() == 0
+
+
+def test_pipeline_rows_without_and_with_repeated_ids(spark, tmp_path):
+    import corpus_pipeline
+
+    texts = [prose(i, 60) for i in range(6)]
+    rows = [(None, texts[0], "en", "s", 1), (None, texts[1], "en", "s", 1), (7, texts[2], "en", "s", 1), (7, texts[3], "en", "s", 1), (8, texts[2], "en", "s", 1)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").write.parquet(str(tmp_path / "d"))
+    kept = corpus_pipeline.neardup_stage(spark, spark.read.parquet(str(tmp_path / "d")), "").collect()
+    assert sorted(r["text"] for r in kept) == sorted(texts[:4])
