@@ -56,46 +56,50 @@ class _Stock:
         return out
 
 
+def _dominating(stock: _Stock, top: int, capacity: int) -> tuple[int, ...] | None:
+    """The set with ``top`` that dominates every other set with it, if one of at most three lengths does.
+
+    All lengths in stock count, greater ones too, so the answer holds whatever stays open.
+    """
+    used = Counter([top])
+    room = capacity - top
+    k = stock.at_most(room, used)
+    if k is None:
+        return (top,)
+    two = stock.least(2, used)
+    if k == room or len(two) < 2 or sum(two) > room:
+        return (top, k)
+    three = stock.least(3, used)
+    b = stock.at_most(room - k, used + Counter([k]))
+    if b is None or (len(three) == 3 and sum(three) <= room):
+        return None
+    big = stock.least(2, used, above=b)
+    return (top, k, b) if len(big) < 2 or sum(big) > room else None
+
+
 def dominance_reduction(counts: dict[int, int], capacity: int) -> tuple[list[tuple[tuple[int, ...], int]], dict[int, int]]:
-    """Sets of one to three lengths that dominate every other set with the greatest length left.
+    """Sets of one to three lengths that dominate every other set with their first length.
 
     A set dominates another if the other's lengths can be put into places of the set's
-    lengths.  For the greatest length L and the room R beside it, fixed are: L alone if
-    nothing fits; L with the greatest length k that fits, if k fills R or no two others
-    fit; L, k and the greatest length b that fits beside both, if no third fits and every
-    pair that fits has a member of at most b.  Stops at the first length that none of
-    these settles for good; what is left in stock is the reduced instance.
+    lengths.  For a length L and the room R beside it, fixed are: L alone if nothing
+    fits; L with the greatest length k that fits, if k fills R or no two others fit; L, k
+    and the greatest length b that fits beside both, if no third fits and every pair that
+    fits has a member of at most b.  Lengths are tried from the greatest down; those that
+    none of these settles stay open and are tried again after a pass that fixed anything,
+    since a smaller stock may settle them.  What is left in stock is the reduced instance.
     """
     stock, fixed = _Stock(counts), []
-    i = len(stock.keys) - 1
-    while i >= 0 and stock.keys:
-        i = min(i, len(stock.keys) - 1)
-        top = stock.keys[i]
-        if i < len(stock.keys) - 1:
-            break  # a greater length is still open
-        used = Counter([top])
-        room = capacity - top
-        k = stock.at_most(room, used)
-        if k is None:
-            group = (top,)
-        else:
-            two, three = stock.least(2, used), stock.least(3, used)
-            if k == room or len(two) < 2 or sum(two) > room:
-                group = (top, k)
-            else:
-                pair = used + Counter([k])
-                b = stock.at_most(room - k, pair)
-                big = [] if b is None else stock.least(2, used, above=b)
-                if b is not None and (len(three) < 3 or sum(three) > room) and (len(big) < 2 or sum(big) > room):
-                    group = (top, k, b)
-                else:
-                    break
-        need = Counter(group)
-        n = min(stock.left[x] // m for x, m in need.items())
-        for x, m in need.items():
-            stock.take(x, n * m)
-        fixed.append((group, n))
-        i = len(stock.keys) - 1
+    moved = True
+    while moved:
+        moved = False
+        for top in reversed(stock.keys.copy()):
+            while top in stock.left and (group := _dominating(stock, top, capacity)):
+                need = Counter(group)
+                n = min(stock.left[x] // m for x, m in need.items())
+                for x, m in need.items():
+                    stock.take(x, n * m)
+                fixed.append((group, n))
+                moved = True
     return fixed, dict(stock.left)
 
 
@@ -142,10 +146,53 @@ def best_fit(counts: dict[int, int], capacity: int) -> list[tuple[tuple[int, ...
     return [(tuple(p), n) for room in rooms for p, n in groups[room]]
 
 
+def fullest_fit(counts: dict[int, int], capacity: int) -> list[tuple[tuple[int, ...], int]]:
+    """Best fit by sequence: each is opened by the greatest length left and takes the lengths that leave it the least room.
+
+    Which sums the stock can make is a set of bits, one shift for each length and copy;
+    among equal sums greater lengths go first.  A pattern is used while its lengths last,
+    so there are a few patterns for each length, whatever the counts.
+    """
+    stock, patterns = _Stock(counts), []
+    while stock.keys:
+        top = stock.keys[-1]
+        room = capacity - top
+        mask = (1 << (room + 1)) - 1
+        sums, steps = 1, []
+        for x in stock.keys[: bisect.bisect_right(stock.keys, room)]:
+            for _ in range(min(stock.left[x] - (x == top), room // x)):
+                more = sums | (sums << x) & mask
+                if more == sums:
+                    break
+                steps.append((x, sums))
+                sums = more
+        at, pattern = sums.bit_length() - 1, [top]
+        for x, before in reversed(steps):
+            if at >= x and before >> (at - x) & 1:
+                pattern.append(x)
+                at -= x
+        need = Counter(pattern)
+        n = min(stock.left[x] // m for x, m in need.items())
+        for x, m in need.items():
+            stock.take(x, n * m)
+        patterns.append((tuple(pattern), n))
+    return patterns
+
+
 def pack_histogram(counts: dict[int, int], capacity: int) -> list[tuple[tuple[int, ...], int]]:
-    """Patterns and how many sequences use each: dominance reduction, then best fit of the rest."""
+    """Patterns and how many sequences use each: dominance reduction, then best fit of the rest.
+
+    Best fit by length comes first; only if it needs more sequences than the tokens ask
+    for is best fit by sequence tried as well, and the one with fewer sequences taken.
+    """
     fixed, rest = dominance_reduction(counts, capacity)
-    return fixed + best_fit(rest, capacity)
+    packed = best_fit(rest, capacity)
+    used = sum(n for _, n in packed)
+    if used > -(-sum(x * n for x, n in rest.items()) // capacity):
+        other = fullest_fit(rest, capacity)
+        if sum(n for _, n in other) < used:
+            packed = other
+    return fixed + packed
 
 
 def place_pieces(pieces: DataFrame, keys: list[str], length: str, capacity: int, rows_per_bucket: int = 1_000_000) -> DataFrame:

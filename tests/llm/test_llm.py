@@ -1,6 +1,7 @@
 """The training-data operators against brute force, round trips and planted cases, with odd inputs."""
 
 import hashlib
+import os
 import random
 import zlib
 from collections import Counter, defaultdict
@@ -9,9 +10,11 @@ from cellstream import _tokenizer_assets
 import pytest
 from pyspark.sql import functions as F
 
+from cellstream.llm import entries as llm_entries
 from cellstream.llm import bpe, components, context_tree, encoding, fingerprints, langid, licenses, neardup, packing, quality, sharding, urls
 
 WORD = _tokenizer_assets.path("word_bpe_49k.json")
+SF = "/root/testdata/sf0.001"
 RANKS = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
 ODD = [None, "", " \n\t ", "a", "un.\nLe | x |", "It's they'RE 12ab £5 ﬁ é ΣΣ", "same text here", "same text here", "\x1c\x1d z", "<|endoftext|> x", "x" * 5000, "a b " * 3000]
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, key long, body string"
@@ -125,6 +128,22 @@ def test_dominance_keeps_the_optimum():
             assert sum(pattern) <= 20
 
 
+def test_reduction_goes_past_open_lengths_and_fit_by_sequence_is_tight():
+    r = random.Random(3)
+    even = Counter(r.randint(1, 2048) for _ in range(20000))
+    fixed, rest = packing.dominance_reduction(dict(even), 2048)
+    assert sum(len(g) * n for g, n in fixed) > 10000  # a first open length does not end it
+    for counts, slack in ((even, 1.01), (Counter(r.randint(300, 899) for _ in range(20000)), 1.02), (Counter(), 1)):
+        got: Counter = Counter()
+        for pattern, n in packing.pack_histogram(dict(counts), 2048):
+            assert sum(pattern) <= 2048
+            for x in pattern:
+                got[x] += n
+        assert got == counts
+        used = sum(n for _, n in packing.pack_histogram(dict(counts), 2048))
+        assert used <= -(-sum(x * n for x, n in counts.items()) // 2048) * slack
+
+
 def test_near_duplicates_equal_brute_force(spark):
     base = [prose(i, 120) for i in range(12)]
     texts = list(base) + ODD
@@ -236,6 +255,20 @@ def test_shards(spark):
     assert same.select("shard", "slot").distinct().count() == 40
 
 
+@pytest.mark.skipif(not os.path.isdir(SF), reason="tables are not here")
+@pytest.mark.parametrize("name", ["op4_shard", "op5_urls", "op8_quality"])
+def test_query_equals_its_sql(spark, name):
+    import duckdb
+
+    con = duckdb.connect()
+    for t in ("documents", "pages"):
+        con.sql(f"create view {t} as select * from '{SF}/{t}.parquet'")
+    df = llm_entries.queries()[name](spark, SF)
+    columns = sorted(df.columns)
+    want = con.sql(f"select {', '.join(columns)} from ({llm_entries.oracle_sql()[name]})").fetchall()
+    assert sorted(str([x[c] for c in columns]) for x in df.collect()) == sorted(str(list(x)) for x in want)
+
+
 def test_url_verdicts_and_aliases(spark):
     rules = [urls.parse_rule(*r) for r in [("block", "com/en/"), ("allow", "example.com/en/7"), ("block", "org/es/")]]
     link = lambda u: f'<head><link rel="canonical" href="{u}"></head>'
