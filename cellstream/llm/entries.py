@@ -75,4 +75,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_urls": oracles.URLS, "op8_quality": oracles.QUALITY}
+    return {"op4_shard": oracles.SHARD, "op5_urls": oracles.URLS, "op8_quality": oracles.QUALITY}

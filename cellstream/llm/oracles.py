@@ -61,3 +61,11 @@ v as (select *, n_words < 10 or 100 * n_repeat_words > 20 * n_words as base_fail
 select doc_id, n_words::bigint as n_words, word_chars::bigint as word_chars, n_symbols::bigint as n_symbols, n_dup_lines::bigint as n_dup_lines, n_repeat_words::bigint as n_repeat_words, n_common::bigint as n_common,
 round(class_distance, 6) as class_distance, round(word_distance, 6) as word_distance, base_failed,
 not base_failed and not (n_words >= 50 and coalesce(class_distance, 0) > 0.25) and not (n_common >= 30 and coalesce(word_distance, 0) > 0.75) as kept from v"""
+
+#: The checksum is taken byte by byte, with the usual table built from its polynomial.
+SHARD = """with crc as materialized (select list(v order by b) as tab from (select b, list_reduce(list_prepend(b::bigint, range(8)), lambda c, i: case when c & 1 = 1 then xor(c >> 1, 3988292384) else c >> 1 end) as v from range(256) t(b))),
+h as materialized (select doc_id, encode(coalesce(text, '')) as body, list_transform(regexp_extract_all(hex(encode(coalesce(text, ''))), '..'), lambda x: ('0x' || x)::bigint) as bytes from documents),
+s as (select doc_id, (octet_length(body) + 1)::bigint as size, xor(list_reduce(list_prepend(4294967295::bigint, bytes), lambda c, x: xor(c >> 8, tab[(xor(c, x) & 255) + 1])), 4294967295)::bigint as text_crc32 from h, crc),
+p as (select *, sum(size) over (order by doc_id nulls first rows unbounded preceding) - size as start, sum(size) over () as total from s),
+c as (select *, least(7, ((2 * start + size) * 8) // (2 * total))::int as shard from p)
+select doc_id, size, text_crc32, 'bytes' as law, shard, row_number() over (partition by shard order by doc_id nulls first) - 1 as slot, null::int as grown_shard from c"""
