@@ -49,6 +49,7 @@ class Lowering:
         self.grow = Window.partitionBy(*key).orderBy("t").rowsBetween(Window.unboundedPreceding, 0)
         self.single = single and len(self.streams) == 1
         self.place = {c: f"c{i}" for i, c in enumerate(ir.nodes)}  # cells of any name, beside any other column
+        self.steady: dict[str, bool] = {}
 
     def val(self, cell: str) -> Val:
         node = self.ir.nodes[cell]
@@ -59,6 +60,29 @@ class Lowering:
     def tick(self, cell: str) -> Column:
         return F.lit(False) if isinstance(self.ir.nodes[cell], Const) else F.col(self.place[cell] + "__t")
 
+    def always(self, cell: str) -> bool:
+        """Whether the cell ticks at every row of the log, so that nothing of it has to persist."""
+        if cell not in self.steady:
+            self.steady[cell] = False  # a cycle proves nothing
+            n = self.ir.nodes[cell]
+            match n:
+                case InputCell() | Running():
+                    held = True
+                case Apply():
+                    held = any(self.always(r) for r in deps(n))
+                case Win():
+                    held = n.trigger is None or self.always(n.trigger)
+                case RowsWin():
+                    held = self.always(n.src)
+                case Agg():
+                    held = self.always(n.win) or any(self.always(r) for a in n.args for r in refs(a))
+                case Pre():
+                    held = self.always(n.clock)
+                case _:
+                    held = False
+            self.steady[cell] = self.single and held
+        return self.steady[cell]
+
     def any_tick(self, cells: list[str]) -> Column:
         out = F.lit(False)
         for c in dict.fromkeys(cells):
@@ -154,11 +178,11 @@ class Lowering:
         for c, n in cells.items():
             src, default, tick = self.val(n.src), literal(n.default), self.tick(n.clock)
             both = F.struct(src.v.alias("v"), (src.err if src.err is not None else F.lit(None).cast("string")).alias("e"))
-            at = Window.partitionBy(*self.key, tick).orderBy("t")
+            at = Window.partitionBy(*self.key, *([] if self.always(n.clock) else [tick])).orderBy("t")
             before = F.lag(both).over(at)
             err = before["e"] if src.err is not None else None
             value = F.coalesce(before["v"], default.v) if err is None else F.when(err.isNull(), F.coalesce(before["v"], default.v))
-            if isinstance(tick, Column) and self.single and isinstance(self.ir.nodes[n.clock], InputCell):
+            if self.always(n.clock):
                 self.put(self.add(c, Val(value, src.kind, err), tick))
                 continue
             self.put({self.place[c] + "__now": F.struct(value.alias("v"), (err if err is not None else F.lit(None).cast("string")).alias("e"))})
@@ -172,9 +196,11 @@ class Lowering:
         delta = [c for c, n in cells.items() if self.by_delta(n)]
         if delta:
             self.delta({c: cells[c] for c in delta})
+        layer: dict[str, Column] = {}  # frames that nothing has to hold afterwards: one projection, one sort
         for c, n in cells.items():
             if c not in delta:
-                self.frame(c, n)
+                layer |= self.frame(c, n)
+        self.put(layer)
 
     def by_delta(self, n: Agg) -> bool:
         if self.strategy in ("frame", "collect") or n.kind not in INVERTIBLE | {"COUNTIF"} or not isinstance(self.ir.nodes[n.win], Win):
@@ -229,19 +255,19 @@ class Lowering:
         """A window is worked out when its trigger ticks and may be stale afterwards."""
         win = self.ir.nodes[n.win]
         tick = self.tick(n.win) | self.any_tick([r for a in n.args for r in refs(a)])
-        if isinstance(win, Win) and win.trigger is None or self.single and isinstance(self.ir.nodes[getattr(win, "trigger", None) or win.src], InputCell):
+        if isinstance(win, Win) and win.trigger is None or self.always(getattr(win, "trigger", None) or win.src):
             return self.add(cell, value, tick)
         return self.persist(cell, value, self.tick(n.win)) | {self.place[cell] + "__t": tick}
 
-    def frame(self, cell: str, n: Agg) -> None:
-        """Non-incremental form: a sliding frame that Spark aggregates anew for every row."""
+    def frame(self, cell: str, n: Agg) -> dict[str, Column]:
+        """Non-incremental form: a sliding frame that Spark aggregates anew for every row; gives columns still to be put."""
         win = self.ir.nodes[n.win]
         src, tick = self.val(win.src), self.tick(win.src)
         if isinstance(win, Win):
             over = Window.partitionBy(*self.key).orderBy("t").rangeBetween(-(win.width - 1), 0)
         else:
-            over = Window.partitionBy(*self.key, tick).orderBy("t").rowsBetween(-(win.rows - 1), 0)
-        x = F.when(tick, src.v)
+            over = Window.partitionBy(*self.key, *([] if self.always(win.src) else [tick])).orderBy("t").rowsBetween(-(win.rows - 1), 0)
+        x = src.v if self.always(win.src) else F.when(tick, src.v)
         err = F.max(F.when(tick, src.err)).over(over) if src.err is not None else None
         num = src.kind == "num"
         empty = F.lit(None).cast("double")
@@ -262,14 +288,15 @@ class Lowering:
                 out = Val(F.when(count > 1, f(x.cast("double")).over(over)) if num else empty, "num", F.when(count < 2, F.lit(DIV0)))
             case _:
                 self.collected(cell, n, over, src, tick)
-                return
-        if isinstance(win, Win):
-            self.put(self.at_trigger(cell, n, out))
+                return {}
+        if isinstance(win, Win) or self.always(win.src):
+            return self.at_trigger(cell, n, out)
         else:
             self.put({self.place[cell] + "__now": F.struct(out.v.alias("v"), (out.err if out.err is not None else F.lit(None).cast("string")).alias("e"))})
             now = F.col(self.place[cell] + "__now")
             self.put(self.persist(cell, Val(now["v"], "num", now["e"] if out.err is not None else None), tick))
             self.df = self.df.drop(self.place[cell] + "__now")
+            return {}
 
     def collected(self, cell: str, n: Agg, over, src: Val, tick: Column) -> None:
         """Aggregates with arguments over the window's list, oldest first; the list is made when the window ticks."""
