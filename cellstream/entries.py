@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .baselines import handwritten, spread
@@ -108,6 +109,17 @@ def vwap_lineitem(spark, sf_dir):
     return out.select("t", "sym", F.col("notional").cast("double").alias("notional"), "volume")
 
 
+_SHIPPED = f"""{_SHIP}, p as (select *, cast((2 * cast(e * 100 as bigint) + vol) // (2 * vol) * cast(0.01 as decimal(3,2)) as decimal(18,2)) as price from r),
+trades as (select t, sym, price, vol from p where l_returnflag <> 'R'), quotes as (select t, sym, price, seller from p where l_returnflag = 'R')"""
+
+
+@query(_vwap_sql(W7, with_clause=_SHIPPED))
+def vwap_ships(spark, sf_dir):
+    """The flagship sheet over ``lineitem``: price a piece by supplier, returned pieces as quotes, a week's window."""
+    out = sheets.vwap(*sheets.ship_trades_and_quotes(spark, sf_dir), width=WEEK).attach()
+    return _rounded(out.select("t", "sym", "seller", "vwap", "bargain"), "vwap", digits=9)
+
+
 @query(f"with {_TQ}, one as (select * from trades where sym = 'click') select t, round(cast(sum(price * vol) over w as double) / cast(sum(vol) over w as double), 9) as vwap from one window w as (order by t rows between 7 preceding and current row)")
 def vwap_grid(spark, sf_dir):
     return _rounded(sheets.vwap_grid(sheets.trades_and_quotes(spark, sf_dir)[0], 8, "click"), "vwap", digits=9)
@@ -353,6 +365,32 @@ def phi_absent(spark, sf_dir):
     return SheetOperator(SheetSpec({"S": "=SUM(A,B)"}), inputs, {"s": ("S", "double")}, "sym").attach().select("t", "sym", "s")
 
 
+@query(f"""with {_TQ}, log as (select t, sym as own, price as a, null as b from trades union all select t, null, null, price from quotes),
+keyed as (select *, last_value(own ignore nulls) over (order by t rows between unbounded preceding and current row) as sym from log)
+select t, sym, cast(coalesce(last_value(a ignore nulls) {_GROW}, 0) + coalesce(last_value(b ignore nulls) {_GROW}, 0) as double) as s from keyed""")
+def current_key(spark, sf_dir):
+    """Quotes without a key belong to the symbol of the last trade."""
+    trades, quotes = sheets.trades_and_quotes(spark, sf_dir)
+    inputs = {"trades": InputMap(trades, {"A": "price"}, key="sym"), "quotes": InputMap(quotes.select("t", "price"), {"B": "price"})}
+    op = SheetOperator(SheetSpec({"S": "=SUM(A,B)"}), inputs, {"s": ("S", "double")}, "sym", key_mode="current")
+    return op.attach().select("t", "sym", "s")
+
+
+@query("""with e as (select epoch_us(ts) as t, event_type, ts, cast(regexp_extract(props, '([0-9]+)', 1) as int) as k from events), d as (select *, ts + to_months(k - 3) as moved, timestamp '2024-01-01' as base from e)
+select t, event_type, cast(year(ts) as int) as y, cast(month(ts) as int) as m, cast(day(ts) as int) as d, cast(dayofweek(ts) + 1 as int) as wd, cast(hour(ts) as int) as hh, cast(minute(ts) as int) as mi, cast(second(ts) as int) as ss,
+epoch_us(moved) as moved, epoch_us(date_trunc('month', ts) + interval 45 day) as later, case when ts >= base then date_diff('day', base, ts) end as days, case when ts >= base then date_sub('month', base, ts) end as months from d""")
+def sheet_dates(spark, sf_dir):
+    """Calendar functions; times are microseconds in UTC."""
+    ev = events(spark, sf_dir).select("event_id", F.col("t").alias("at"), "t", "event_type", "k")
+    cells = {
+        "Y": "=YEAR(T)", "M": "=MONTH(T)", "D": "=DAY(T)", "WD": "=WEEKDAY(T)", "HH": "=HOUR(T)", "MI": "=MINUTE(T)", "SS": "=SECOND(T)", "BASE": "=DATE(2023,13,1)",
+        "MOVED": "=EDATE(T,K-3)", "LATER": "=DATE(YEAR(T),MONTH(T),46)", "DAYS": '=DATEDIF(BASE,T,"D")', "MONTHS": '=DATEDIF(BASE,T,"m")',
+    }
+    outputs = {x.lower(): (x, "int") for x in ("Y", "M", "D", "WD", "HH", "MI", "SS")} | {x.lower(): (x, "long") for x in ("MOVED", "LATER", "DAYS", "MONTHS")}
+    op = SheetOperator(SheetSpec(cells), {"e": InputMap(ev, {"T": "at", "K": "k"}, key="event_type")}, outputs, "event_type")
+    return op.attach().select("t", "event_type", *outputs)
+
+
 @query(f"with {_EV} select event_type, max(t) as t, cast(arg_max(value, t) as double) as value from ev group by event_type")
 def partition_merge(spark, sf_dir):
     """The key-map reading of a cell: every key with its latest value."""
@@ -579,6 +617,54 @@ def rollup_hourly(spark, sf_dir):
     return ev.rollup("event_type", "hour").agg(F.count(F.lit(1)).alias("n"), F.sum("value").cast("double").alias("total"))
 
 
+@query(f"with {_EV} select event_type, k, count(*) as n, cast(sum(value) as double) as total, count(distinct user_id) as users from ev group by cube(event_type, k)")
+def cube_types(spark, sf_dir):
+    return events(spark, sf_dir).cube("event_type", "k").agg(F.count(F.lit(1)).alias("n"), F.sum("value").cast("double").alias("total"), F.countDistinct("user_id").alias("users"))
+
+
+@query("select o_custkey, " + ", ".join(f"count(*) filter (where o_orderstatus = '{x}') as {x}" for x in "FOP") + " from orders group by o_custkey")
+def pivot_status(spark, sf_dir):
+    """Orders of a customer by status, a column for every status there is (at most spark.sql.pivotMaxValues, else an error)."""
+    return table(spark, sf_dir, "orders").groupBy("o_custkey").pivot("o_orderstatus").count().na.fill(0)
+
+
+@query(f"with {_EV}, r as (select event_type, value, row_number() over (partition by event_type order by value) as i, count(*) over (partition by event_type) as n from ev) select event_type, " + ", ".join(f"cast(min(value) filter (where i * 100 >= n * {q}) as double) as p{q}" for q in (25, 50, 99)) + " from r group by event_type")
+def exact_percentiles(spark, sf_dir):
+    """Nearest-rank percentiles through counts of equal values, so only distinct values are ordered."""
+    counts = events(spark, sf_dir).groupBy("event_type", "value").count()
+    upto = Window.partitionBy("event_type").orderBy("value").rowsBetween(Window.unboundedPreceding, 0)
+    placed = counts.select("event_type", "value", F.sum("count").over(upto).alias("i"), F.sum("count").over(Window.partitionBy("event_type")).alias("n"))
+    return placed.groupBy("event_type").agg(*[F.min(F.when(F.col("i") * 100 >= F.col("n") * q, F.col("value"))).cast("double").alias(f"p{q}") for q in (25, 50, 99)])
+
+
+@query()
+def sketched_types(spark, sf_dir):
+    """Sketches of bounded size: distinct users within some 5 %, the median within a thousandth of the ranks."""
+    return events(spark, sf_dir).groupBy("event_type").agg(F.approx_count_distinct("user_id").alias("users"), F.percentile_approx("value", 0.5, 1000).cast("double").alias("p50"))
+
+
+@query(f"""with {_EV} select event_id, cast(rank() over k as int) as r, cast(dense_rank() over k as int) as dr, round(percent_rank() over k, 6) as pr, round(cume_dist() over k, 6) as cd, cast(ntile(4) over t as int) as quarter, cast(lead(value, 2) over t as double) as later, cast(first_value(value) over t as double) as start
+from ev window k as (partition by user_id order by k), t as (partition by user_id order by t)""")
+def window_ranks(spark, sf_dir):
+    k, t = Window.partitionBy("user_id").orderBy("k"), Window.partitionBy("user_id").orderBy("t")
+    return events(spark, sf_dir).select(
+        "event_id", F.rank().over(k).alias("r"), F.dense_rank().over(k).alias("dr"), F.round(F.percent_rank().over(k), 6).alias("pr"), F.round(F.cume_dist().over(k), 6).alias("cd"),
+        F.ntile(4).over(t).alias("quarter"), F.lead("value", 2).over(t).cast("double").alias("later"), F.first("value").over(t).cast("double").alias("start"),
+    )
+
+
+_BOUGHT = "(select user_id from events where event_type = 'purchase')"
+_CLICKED = "(select user_id from events where event_type = 'click')"
+
+
+@query(f"select 'both' as kind, user_id from ({_BOUGHT} intersect {_CLICKED}) union all select 'bought', user_id from ({_BOUGHT} except {_CLICKED}) union all select 'any', user_id from ({_BOUGHT} union {_CLICKED})")
+def set_ops(spark, sf_dir):
+    ev = table(spark, sf_dir, "events")
+    bought, clicked = (ev.filter(F.col("event_type") == x).select("user_id") for x in ("purchase", "click"))
+    kinds = {"both": bought.intersect(clicked), "bought": bought.subtract(clicked), "any": bought.union(clicked).distinct()}
+    return reduce(DataFrame.unionByName, [df.select(F.lit(kind).alias("kind"), "user_id") for kind, df in kinds.items()])
+
+
 @query("select l_suppkey, l_orderkey, l_extendedprice, rank from (select l_suppkey, l_orderkey, l_extendedprice, cast(row_number() over (partition by l_suppkey order by l_extendedprice desc, l_orderkey, l_linenumber) as int) as rank from lineitem) where rank <= 3")
 def topk_per_key(spark, sf_dir):
     li = table(spark, sf_dir, "lineitem").select("l_suppkey", "l_orderkey", "l_linenumber", "l_extendedprice")
@@ -675,6 +761,32 @@ def stream_punctuation(spark, sf_dir):
     return spark.read.schema(out.schema).parquet(path).select("t", "event_type", "v")
 
 
+def _streamed(df: DataFrame) -> DataFrame:
+    """All that a stream gives until its sources are read."""
+    spark = df.sparkSession
+    path = checkpoint_path(spark, "stream")
+    processor.run_files(df, path, checkpoint_path(spark, "state"))
+    return spark.read.schema(df.schema).parquet(path)
+
+
+@query(f"with {_EV} select event_id, t from ev")
+def stream_dedup(spark, sf_dir):
+    """Events delivered twice come out once; an id is remembered until the watermark is an hour past it."""
+    once = [_stream_events(spark, sf_dir).select("event_id", "t") for _ in range(2)]
+    twice = once[0].union(once[1]).withColumn("at", F.timestamp_micros("t")).withWatermark("at", "1 hour")
+    return _streamed(twice.dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "t"))
+
+
+@query(ORACLES["interval_join"])
+def stream_join(spark, sf_dir):
+    """Quotes with the trades of the hour before, both as streams; watermarks bound what either side keeps."""
+    ev = [_stream_events(spark, sf_dir).withColumn("at", F.timestamp_micros("t")) for _ in range(2)]
+    quotes = ev[0].filter("event_id % 4 = 0").select("t", F.col("event_type").alias("sym"), F.col("user_id").alias("seller"), "at").withWatermark("at", "1 hour")
+    trades = ev[1].filter("event_id % 4 <> 0").select(F.col("t").alias("trade_t"), F.col("event_type").alias("trade_sym"), F.col("at").alias("trade_at")).withWatermark("trade_at", "1 hour")
+    near = F.expr("sym = trade_sym and trade_at <= at and trade_at > at - interval 1 hour")
+    return _streamed(quotes.join(trades, near).select("t", "sym", "seller", "trade_t"))
+
+
 @query("select 1 as one where false")
 def universal_time_violations(spark, sf_dir):
     """Times that two tuples of the log share: none."""

@@ -8,6 +8,8 @@ empty text for text.
 
 from __future__ import annotations
 
+import calendar
+import datetime
 import math
 from collections.abc import Callable
 from dataclasses import dataclass
@@ -203,6 +205,109 @@ _numeric("ATAN2", lambda x, y: math.atan2(y, x), lambda x, y: F.atan2(y.cast("do
 _numeric("ROUND", lambda a, n: math.copysign(math.floor(abs(a) * 10**n + 0.5) / 10**n, a), lambda a, n: F.signum(a.cast("double")) * F.floor(F.abs(a.cast("double")) * F.pow(F.lit(10.0), n) + 0.5) / F.pow(F.lit(10.0), n), 2)
 _numeric("ROUNDUP", lambda a, n: math.copysign(math.ceil(abs(a) * 10**n) / 10**n, a), lambda a, n: F.signum(a.cast("double")) * F.ceil(F.abs(a.cast("double")) * F.pow(F.lit(10.0), n)) / F.pow(F.lit(10.0), n), 2)
 _numeric("ROUNDDOWN", lambda a, n: math.copysign(math.floor(abs(a) * 10**n) / 10**n, a), lambda a, n: F.signum(a.cast("double")) * F.floor(F.abs(a.cast("double")) * F.pow(F.lit(10.0), n)) / F.pow(F.lit(10.0), n), 2)
+
+# Moments are microseconds since 1970 in UTC, like the times of tuples; the session's zone plays no part.
+_DAY_US = 86_400_000_000
+
+
+def _moment(us) -> datetime.datetime:
+    return datetime.datetime(1970, 1, 1) + datetime.timedelta(microseconds=int(us))
+
+
+def _micros(at: datetime.datetime) -> int:
+    return (at - datetime.datetime(1970, 1, 1)) // datetime.timedelta(microseconds=1)
+
+
+def _in_day(us: Column) -> Column:
+    return F.pmod(us.cast("long"), F.lit(_DAY_US))
+
+
+def _day_of(us: Column) -> Column:
+    return F.date_add(F.lit("1970-01-01").cast("date"), ((us.cast("long") - _in_day(us)) / _DAY_US).cast("int"))
+
+
+def _no_moment(us: Column) -> Column:
+    """Before year 1 or after year 9999."""
+    return (us < _micros(datetime.datetime.min)) | (us > _micros(datetime.datetime.max))
+
+
+def _part(name: str, python: Callable, column: Callable) -> None:
+    _numeric(name, lambda a: python(_moment(a)), lambda a: column(a).cast("int"), 1, _no_moment)
+
+
+def _date_python(y, m, d) -> int:
+    """Months and days beyond their ends run on into the next; years 300 to 9000 and 100,000 days either way."""
+    months = int(y) * 12 + int(m) - 1
+    if not 300 <= months // 12 <= 9000 or abs(int(d)) > 100_000:
+        raise ValueError(months)
+    return _micros(datetime.datetime(months // 12, months % 12 + 1, 1) + datetime.timedelta(days=int(d) - 1))
+
+
+def _date_spark(y: Column, m: Column, d: Column) -> Column:
+    months = y.cast("long") * 12 + m.cast("long") - 1
+    first = F.make_date(F.floor(months / 12).cast("int"), (F.pmod(months, F.lit(12)) + 1).cast("int"), F.lit(1))
+    return F.unix_date(F.date_add(first, (d.cast("long") - 1).cast("int"))).cast("long") * _DAY_US
+
+
+def _no_date(y: Column, m: Column, d: Column) -> Column:
+    months = y.cast("long") * 12 + m.cast("long") - 1
+    return (months < 3600) | (months >= 9001 * 12) | (F.abs(d.cast("long")) > 100_000)
+
+
+def _edate_python(a, n) -> int:
+    at = _moment(a)
+    months = at.year * 12 + at.month - 1 + int(n)
+    year, month = months // 12, months % 12 + 1
+    return _micros(at.replace(year=year, month=month, day=min(at.day, calendar.monthrange(year, month)[1]) if 1 <= year <= 9999 else 0))
+
+
+def _months(us: Column) -> Column:
+    return F.year(_day_of(us)).cast("long") * 12 + F.month(_day_of(us)) - 1
+
+
+def _no_edate(a: Column, n: Column) -> Column:
+    """The moment, or the month it is moved to, lies outside years 1 to 9999."""
+    return _no_moment(a) | F.when(~_no_moment(a), (_months(a) + n.cast("long") < 12) | (_months(a) + n.cast("long") >= 120_000))
+
+
+_part("YEAR", lambda at: at.year, lambda a: F.year(_day_of(a)))
+_part("MONTH", lambda at: at.month, lambda a: F.month(_day_of(a)))
+_part("DAY", lambda at: at.day, lambda a: F.day(_day_of(a)))
+_part("WEEKDAY", lambda at: at.isoweekday() % 7 + 1, lambda a: F.dayofweek(_day_of(a)))
+_part("HOUR", lambda at: at.hour, lambda a: F.floor(_in_day(a) / 3_600_000_000))
+_part("MINUTE", lambda at: at.minute, lambda a: F.floor(F.pmod(_in_day(a), F.lit(3_600_000_000)) / 60_000_000))
+_part("SECOND", lambda at: at.second, lambda a: F.floor(F.pmod(_in_day(a), F.lit(60_000_000)) / 1_000_000))
+_numeric("DATE", _date_python, _date_spark, 3, _no_date)
+_numeric("EDATE", _edate_python, lambda a, n: F.unix_date(F.add_months(_day_of(a), n.cast("int"))).cast("long") * _DAY_US + _in_day(a), 2, _no_edate)
+
+
+def _datedif_python(a, b, unit):
+    """Whole days (D), months (M) or years (Y) between the dates of two moments, the later one second."""
+    for x in (first := number(a), last := number(b), unit):
+        if isinstance(x, Err):
+            return x
+    try:
+        start, end = _moment(first).date(), _moment(last).date()
+    except ArithmeticError:
+        return Err(NUM)
+    if end < start:
+        return Err(NUM)
+    months = (end.year - start.year) * 12 + end.month - start.month - (end.day < start.day)
+    return {"D": (end - start).days, "M": months, "Y": months // 12}.get(text(unit).upper(), Err(NUM))
+
+
+def _datedif_spark(a: Val, b: Val, unit: Val) -> Val:
+    nums = as_number(a), as_number(b)
+    first, last = (x.v for x in nums)
+    unit = as_text(unit)
+    start, end, asked = _day_of(first), _day_of(last), F.upper(unit.v)
+    bad = _no_moment(first) | _no_moment(last) | (first - _in_day(first) > last - _in_day(last)) | ~asked.isin("D", "M", "Y")
+    months = _months(last) - _months(first) - F.when(F.day(end) < F.day(start), 1).otherwise(0)
+    out = F.when(asked == "D", F.datediff(end, start).cast("long")).when(asked == "M", months).otherwise(F.floor(months / 12))
+    return Val(F.when(~bad, out), "num", _either(first_error(*nums, unit), F.when(bad, F.lit(NUM))))
+
+
+register_function("DATEDIF", _datedif_python, _datedif_spark, 3, 3)
 register_function("PI", lambda: math.pi, lambda: Val(F.lit(math.pi), "num"), 0, 0)
 
 

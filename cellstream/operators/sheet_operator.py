@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -17,6 +18,7 @@ from ..plans.lower import Lowering
 from ..plans.semantics import SheetInstance
 from ..plans.sheet import Agg, Const, InputCell, SheetIR, SheetSpec, Win, build_ir
 from ..shipping import ship
+from .enrich import asof_sliced
 from .timeman import epochs, micros
 
 
@@ -40,7 +42,10 @@ class SheetOperator:
     fire: ``tuple``, or ``punctuation`` with ``punct`` naming the input whose rows fire.
     On streams rows wait for ``slack`` (an interval) and late rows are left out, or come
     out flagged as ``late`` with ``with_late``, for a log of their own; a stream has no
-    ``order`` beyond that of its micro-batches.
+    ``order`` beyond that of its micro-batches.  key_mode: ``carried`` (every input has
+    the key), or ``current``: rows of an input without a key belong to the key of the most
+    recent keyed row of any input, found by time slices of ``key_slice`` microseconds; rows
+    before all keyed ones come out under a null key.  Batch only.
     """
 
     sheet: SheetSpec
@@ -55,12 +60,34 @@ class SheetOperator:
     with_ticks: bool = False
     slack: str | None = None
     with_late: bool = False
+    key_mode: str = "carried"
+    key_slice: int = 3_600_000_000
     _ir: SheetIR | None = field(default=None, repr=False)
 
     def __post_init__(self) -> None:
         self.outputs = {n: c if isinstance(c, tuple) else (c, None) for n, c in self.outputs.items()}
+        if self.key_mode not in ("carried", "current"):
+            raise SheetError(self.key_mode)
+        if self.key_mode == "current":
+            self.inputs = self._current_keys()
         self.resolve()
 
+    def _current_keys(self) -> dict[str, InputMap]:
+        """The inputs, with a key column found for those that have none."""
+        keyed = [i for i in self.inputs.values() if i.key is not None]
+        if self.partition_by is None or not keyed:
+            raise SheetError("the current key needs a partitioned sheet and an input with a key")
+        if any(i.df.isStreaming for i in self.inputs.values()):
+            raise SheetError("the current key follows the order of all inputs, which a stream does not have")
+        seen = [i.df.select(micros(i.df, i.time).alias("_at"), F.col(i.key).alias("_current")) for i in keyed]
+        keys = reduce(DataFrame.unionByName, seen)
+
+        def found(i: InputMap) -> InputMap:
+            rows = asof_sliced(i.df.withColumn("_at", micros(i.df, i.time)), keys, ["_current"], self.key_slice, "_at")
+            return InputMap(rows.drop("_at"), i.cells, i.time, "_current")
+
+        return {n: i if i.key is not None else found(i) for n, i in self.inputs.items()}
+
     @classmethod
     def auto(cls, sheet: SheetSpec, df: DataFrame, outputs: list[str], time: str = "t", key: str | None = None) -> SheetOperator:
         """Columns fill the cells of their names."""

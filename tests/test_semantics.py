@@ -246,3 +246,29 @@ def test_sheet_measures_are_as_published_in_the_readme(spark):
 
     got = {r["workload"]: (r["cells"], r["expressions"]) for r in entries.QUERIES["sheet_measures"](spark, "/root/testdata/sf0.001").collect()}
     assert len(got) == 8 and got["vwap"] == (9, 7) and all(c > 0 and e > 0 for c, e in got.values())
+
+
+def test_current_key_follows_the_last_keyed_row(spark):
+    a = spark.createDataFrame([(2, "x", 1), (9, "y", 2)], "t long, k string, v int")
+    b = spark.createDataFrame([(1, 10), (3, 20), (8, 30), (10, 40)], "t long, w int")
+    inputs = {"a": InputMap(a, {"A": "v"}, key="k"), "b": InputMap(b, {"B": "w"})}
+    make = lambda **o: SheetOperator(SheetSpec({"S": "=SUM(A,B)"}), inputs, {"s": ("S", "long")}, "k", **o)
+    for width in (1, 4, 100):
+        got = {(r["t"], r["k"], r["s"]) for r in make(key_mode="current", key_slice=width).attach().collect()}
+        assert got == {(1, None, 10), (2, "x", 1), (3, "x", 21), (8, "x", 31), (9, "y", 2), (10, "y", 42)}
+    with pytest.raises(SheetError):
+        make()
+    with pytest.raises(SheetError):
+        make(key_mode="nearest")
+
+
+def test_sketches_stay_near_the_exact_values(spark):
+    from cellstream import entries
+
+    got = {r["event_type"]: r for r in entries.QUERIES["sketched_types"](spark, "/root/testdata/sf0.001").collect()}
+    medians = {r["event_type"]: r["p50"] for r in entries.QUERIES["exact_percentiles"](spark, "/root/testdata/sf0.001").collect()}
+    users = {r["event_type"]: r["n"] for r in entries.events(spark, "/root/testdata/sf0.001").select("event_type", "user_id").distinct().groupBy("event_type").count().withColumnRenamed("count", "n").collect()}
+    assert set(got) == set(users)
+    for kind, r in got.items():
+        assert abs(r["users"] - users[kind]) <= 0.15 * users[kind]
+        assert r["p50"] == medians[kind]
