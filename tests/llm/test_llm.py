@@ -430,6 +430,35 @@ def test_context_tree_groups_and_blocks_change_nothing(spark):
     assert all(split[k] == pytest.approx(whole[k], rel=1e-9) for k in whole)
 
 
+def test_context_tree_counts_a_block_once_however_its_file_is_read(spark, tmp_path, monkeypatch):
+    held = []
+    monkeypatch.setattr(context_tree, "written", lambda df, label, real=context_tree.written: held.append((label, out := real(df, label))) or out)
+    texts = [prose(i, 300) for i in range(120)]
+    path = str(tmp_path / "documents.parquet")
+    docs(spark, texts).coalesce(1).write.option("parquet.block.size", 1 << 14).option("parquet.page.size", 1 << 12).option("parquet.page.size.row.check.min", 1).parquet(path)
+    found = []
+    for size in ("128m", "16k"):
+        spark.conf.set("spark.sql.files.maxPartitionBytes", size)
+        try:
+            rows = spark.read.parquet(path)
+            tasks = rows.rdd.getNumPartitions()
+            held.clear()
+            scores = {r["doc_id"]: r["score"] for r in context_tree.score_texts(rows, "doc_id", "text").collect()}
+            found.append((tasks, sum(r["n"] for label, t in held if label == "counts" for r in t.select("n").collect()), scores))
+        finally:
+            spark.conf.unset("spark.sql.files.maxPartitionBytes")
+    (one, few, whole), (many, more, cut) = found
+    assert many > one and more == few and cut == whole
+
+
+def test_context_tree_keeps_wide_keys_beside_a_null_key(spark):
+    wide = 2**53 + 1
+    rows = spark.createDataFrame([(wide, "a b"), (None, "a c"), (wide + 1, None)], "doc_id long, text string")
+    got = context_tree.score_texts(rows, "doc_id", "text").collect()
+    assert {(r["doc_id"], r["n_tokens"]) for r in got} == {(wide, 3), (None, 3), (wide + 1, 1)}
+    assert all(r["held_out"] is not None and r["score"] < 0 for r in got)
+
+
 def test_licenses_and_inheritance(spark):
     apache = "Licensed under the Apache License, Version 2.0."
     rows = [
