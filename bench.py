@@ -77,7 +77,7 @@ def main() -> None:
     incremental = {}
     for width in ("5 minutes", "6 hours", "1 day", "7 days"):
         w = sheets.occupancy(ev, "event_type", width).agg(F.avg("mean_w")).first()[0]
-        fast, slow = (statistics.fmean(metrics.seconds(lambda s=s, width=width: win_sum(ev, "value", width, ["event_type"], strategy=s), 1, warm=int(s == "delta"))) for s in ("delta", "frame"))
+        fast, slow = (statistics.fmean(metrics.seconds(lambda s=s, width=width: win_sum(ev, "value", width, ["event_type"], strategy=s), 1, warm=int(s == "delta"))) for s in ("delta", "anew"))
         incremental[width] = {"mean_occupancy": round(w, 1), "delta_sec": round(fast, 3), "frame_sec": round(slow, 3), "speedup": round(slow / fast, 2)}
     px = sheets.pixels(spark, sf)
     channels = {n: statistics.fmean(metrics.seconds(lambda n=n: sheets.mandelbrot(px, 200, channels=n), 1)) for n in (1, 2, 4)}
