@@ -14,12 +14,15 @@ def enrich(df: DataFrame, dim: DataFrame, on: str, dim_key: str, columns: list[s
     return df.join(side, F.col(on) == F.col("_dk"), "left").drop("_dk")
 
 
-def asof_last(left: DataFrame, right: DataFrame, key: str, columns: list[str], t: str = "t") -> DataFrame:
-    """Each left row with the last right values at or before its time, by one log instead of a range join; right rows come first at equal times."""
+def asof_last(left: DataFrame, right: DataFrame, key: str, columns: list[str], t: str = "t", before: bool = False) -> DataFrame:
+    """Each left row with the last right values at or before its time (or only before it), by one log instead of a range join.
+
+    Right rows of one time are in the order of their values.
+    """
     a = left.withColumn("_side", F.lit(1))
-    b = right.select(key, t, F.struct(*columns).alias("_r")).withColumn("_side", F.lit(0))
+    b = right.select(key, t, F.struct(*columns).alias("_r")).withColumn("_side", F.lit(2 if before else 0))
     log = a.unionByName(b, allowMissingColumns=True)
-    w = Window.partitionBy(key).orderBy(t, "_side").rowsBetween(Window.unboundedPreceding, 0)
+    w = Window.partitionBy(key).orderBy(t, "_side", "_r").rowsBetween(Window.unboundedPreceding, 0)
     seen = log.withColumn("_r", F.last("_r", True).over(w)).filter("_side = 1")
     return seen.select(*left.columns, *[F.col("_r")[c].alias(c) for c in columns])
 
