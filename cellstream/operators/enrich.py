@@ -28,12 +28,15 @@ def asof_last(left: DataFrame, right: DataFrame, key: str, columns: list[str], t
 
 
 def asof_sliced(left: DataFrame, right: DataFrame, columns: list[str], slice_us: int, t: str = "t") -> DataFrame:
-    """``asof_last`` without a key: time is cut into slices, and the last values of a slice are carried over (one row a slice)."""
+    """``asof_last`` without a key: time is cut into slices, and the last values of a slice are carried over (one row a slice).
+
+    Right rows of one time are in the order of their values, within a slice and for what is carried over.
+    """
     b = right.select(t, F.struct(*columns).alias("_r")).withColumn("_side", F.lit(0))
     log = left.withColumn("_side", F.lit(1)).unionByName(b, allowMissingColumns=True).withColumn("_s", F.expr(f"`{t}` div {slice_us}L"))
-    ends = log.groupBy("_s").agg(F.max_by("_r", F.when(F.col("_r").isNotNull(), F.col(t))).alias("_end"))
+    ends = log.groupBy("_s").agg(F.max(F.when(F.col("_r").isNotNull(), F.struct(F.col(t).alias("t"), "_r")))["_r"].alias("_end"))
     carry = ends.select("_s", F.last("_end", True).over(Window.orderBy("_s").rowsBetween(Window.unboundedPreceding, -1)).alias("_before"))
-    local = F.last("_r", True).over(Window.partitionBy("_s").orderBy(t, "_side").rowsBetween(Window.unboundedPreceding, 0))
+    local = F.last("_r", True).over(Window.partitionBy("_s").orderBy(t, "_side", "_r").rowsBetween(Window.unboundedPreceding, 0))
     seen = log.join(carry, "_s").withColumn("_now", F.coalesce(local, F.col("_before"))).filter("_side = 1")
     return seen.select(*left.columns, *[F.col("_now")[c].alias(c) for c in columns])
 
